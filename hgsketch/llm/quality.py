@@ -30,7 +30,7 @@ COMMON = {
 CLASSES = {"upper": r"\p{Lu}", "digit": r"[0-9]", "symbol": SYMBOL, "mark": r"[!\"'(),./:;=?@\[\]_`{}~^+-]"}
 MIN_WORDS = 50
 #: Guards and limits of the two comparisons.
-MIN_CHARS, MAX_CHAR_DISTANCE = 200, 0.15
+MIN_CHARS, MAX_CHAR_DISTANCE = 200, 0.17
 FIRST_CHAR_DISTANCE = 0.2
 MIN_COMMON, MAX_WORD_DISTANCE = 30, 0.75
 

@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, packing, quality, sharding
+from . import exact_dedup, line_dedup, packing, pii, quality, secrets, sharding, toxicity
 
 QUERIES = {
+    "op2_pii": pii.query,
+    "op3_toxicity": toxicity.query,
     "op4_exact_dedup": exact_dedup.query,
     "op5_packing": packing.query,
     "op6_quality_rules": quality.query,
     "op7_sharding": sharding.query,
+    "op8_secrets": secrets.query,
+    "op9_line_dedup": line_dedup.query,
 }
 ORACLES = {
     "op4_exact_dedup": exact_dedup.SQL,
+    "op9_line_dedup": line_dedup.SQL,
 }
