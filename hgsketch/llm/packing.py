@@ -5,8 +5,8 @@ into the open window with the least room that suffices. When none fits, the full
 opened. The windows that are open at a partition's end are merged: the leftovers of a bounded number of partitions are
 placed anew, longest first, by the same rule.
 
-Token ids come from a public tokenizer; its ids for a text are those of the text's space-separated chunks one after
-another, so each worker keeps the ids of chunks that it has met (the store is emptied when it is full).
+Token ids come from a public tokenizer; its ids for a text are those of the text's chunks one after another, so each
+worker keeps the ids of chunks that it has met, known by a 64-bit hash (the store is emptied when it is full).
 
 Nulls: a null text counts as empty and gives the single end id; a null doc_id stays null. Repeated rows are packed each.
 Very long texts are cut into full windows. Empty table: empty result. Other columns are ignored.
@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import durable
+from .words import buffer, hash_runs
 
 WINDOW = 2048
 END_ID = 1
@@ -31,7 +32,7 @@ OPEN = 64
 #: Partitions whose leftovers are merged together.
 MERGED = 64
 #: Chunks whose ids a worker keeps at most.
-KNOWN = 400_000
+KNOWN = 1_000_000
 
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 FIELDS = [x.split()[0] for x in PIECE.split(", ")]
@@ -69,52 +70,113 @@ class Windows:
 
 
 class Encoder:
-    """Ids of texts, by chunks between spaces and line ends."""
+    """Ids of texts, by chunks: runs of one class of ASCII characters, or with others or apostrophes in them.
+
+    The tokenizer splits a text at white space and between letters, digits and other characters, and its results for
+    such pieces do not depend on what stands around them. The strings of special tokens count as ordinary text.
+    """
+
+    CLASS = np.full(256, 4, np.uint8)
+    CLASS[:128] = 3
+    CLASS[[32, *range(9, 14)]] = 0
+    CLASS[[*range(65, 91), *range(97, 123)]] = 1
+    CLASS[48:58] = 2
+    CLASS[39] = 4
 
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.number, self.starts, self.flat, self.fill = {}, None, None, 0
+        self.tokenizer.encode_special_tokens = True
         self.reset()
 
     def reset(self) -> None:
-        self.number = {"": 0}
-        self.starts = np.zeros(KNOWN + 2, np.int64)
-        self.flat = np.zeros(8 * KNOWN, np.uint32)
-        self.fill = 0
-
-    def learn(self, chunks: list[str]) -> None:
-        for i in range(0, len(chunks), 20_000):
-            part = chunks[i : i + 20_000]
-            for chunk, found in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                ids = found.ids
-                while self.fill + len(ids) > len(self.flat):
-                    self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-                n = len(self.number)
-                if n + 2 > len(self.starts):
-                    self.starts = np.concatenate([self.starts, np.zeros_like(self.starts)])
-                self.flat[self.fill : self.fill + len(ids)] = ids
-                self.starts[n] = self.fill
-                self.fill += len(ids)
-                self.starts[n + 1] = self.fill
-                self.number[chunk] = n
-
-    def encode(self, texts: list[str]) -> Iterator[np.ndarray]:
+        self.slots, self.row = np.zeros(4 * KNOWN, np.uint64), np.zeros(4 * KNOWN, np.int32)
+        self.starts, self.flat = np.zeros(KNOWN + 1, np.int64), np.zeros(4 * KNOWN, np.uint32)
+        self.known, self.fill = 0, 0
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The row of each hash, or -1."""
+        out = np.full(len(hashes), -1, np.int64)
+        open_, at = np.arange(len(hashes)), hashes % np.uint64(len(self.slots))
+        while len(open_):
+            held = self.slots[at]
+            hit = held == hashes[open_]
+            out[open_[hit]] = self.row[at[hit]]
+            more = ~hit & (held != 0)
+            open_, at = open_[more], (at[more] + np.uint64(1)) % np.uint64(len(self.slots))
+        return out
+
+    def learn(self, hashes: np.ndarray, chunks: list[str]) -> None:
+        """Adds distinct new chunks."""
+        ids = [x.ids for i in range(0, len(chunks), 20_000) for x in self.tokenizer.encode_batch_fast(chunks[i : i + 20_000], add_special_tokens=False)]
+        ends = self.fill + np.cumsum([len(x) for x in ids])
+        while ends[-1] > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        self.flat[self.fill : ends[-1]] = np.concatenate([np.array(x, np.uint32) for x in ids])
+        self.fill = int(ends[-1])
+        rows = np.arange(self.known, self.known + len(ids))
+        self.starts[rows + 1] = ends
+        self.known += len(ids)
+        at = hashes % np.uint64(len(self.slots))
+        while len(rows):
+            free = self.slots[at] == 0
+            self.slots[at[free]] = hashes[free]  # of several that want one slot the last gets it
+            got = self.slots[at] == hashes
+            self.row[at[got]] = rows[got]
+            rows, hashes, at = rows[~got], hashes[~got], (at[~got] + np.uint64(1)) % np.uint64(len(self.slots))
+
+    def encode(self, texts: pa.Array) -> Iterator[np.ndarray]:
         for begin in range(0, len(texts), 256):
-            split = [(t or "").replace("\n", " ").split(" ") for t in texts[begin : begin + 256]]
-            if len(self.number) > KNOWN:
-                self.reset()
-            if new := list({c for chunks in split for c in chunks if c not in self.number}):
-                self.learn(new)
-            number = self.number
-            for chunks in split:
-                rows = np.fromiter(map(number.__getitem__, chunks), np.int64, len(chunks))
-                first = self.starts[rows]
-                lengths = self.starts[rows + 1] - first
-                ends = np.cumsum(lengths)
-                at = np.arange(ends[-1]) + np.repeat(first - ends + lengths, lengths)
-                yield np.append(self.flat[at], np.uint32(END_ID))
+            data, offsets = buffer(texts.slice(begin, 256))
+            kind = self.CLASS[data]
+            first = kind != 0
+            before, after = kind[:-1], kind[1:]
+            first[1:] &= (before == 0) | ((before != after) & (before != 4) & (after != 4)) | ((before == 2) & (after == 2))
+            heads = offsets[:-1][offsets[:-1] < len(data)]
+            first[heads] = kind[heads] != 0
+            last = kind != 0
+            last[:-1] &= (after == 0) | first[1:]
+            starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
+            hashes = hash_runs(data, starts, ends) | np.uint64(1)
+            done = 0
+            while done < len(hashes) or not done:  # a step never asks for more new chunks than the store holds
+                upto = min(len(hashes), done + KNOWN // 2)
+                self.ensure(data, starts[done:upto], ends[done:upto], hashes[done:upto])
+                rows = self.find(hashes[done:upto])
+                part_lengths = self.starts[rows + 1] - self.starts[rows]
+                stops = np.cumsum(part_lengths)
+                at = np.arange(stops[-1] if len(stops) else 0) + np.repeat(self.starts[rows] - stops + part_lengths, part_lengths)
+                part = self.flat[at]
+                ids, lengths = (part, part_lengths) if not done else (np.concatenate([ids, part]), np.concatenate([lengths, part_lengths]))
+                done = upto
+                if not len(hashes):
+                    break
+            bounds = np.concatenate([[0], np.cumsum(lengths)])[np.searchsorted(starts, offsets)]
+            for a, b in zip(bounds[:-1], bounds[1:], strict=True):
+                yield np.append(ids[a:b], np.uint32(END_ID))
+
+    def ensure(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, hashes: np.ndarray) -> None:
+        for again in (False, True):
+            missing = np.flatnonzero(self.find(hashes) < 0)
+            new, at = np.unique(hashes[missing], return_index=True)
+            if not len(new):
+                return
+            if self.known + len(new) <= KNOWN or again:
+                at = missing[at]
+                self.learn(new, [data[a:b].tobytes().decode() for a, b in zip(starts[at].tolist(), ends[at].tolist(), strict=True)])
+                return
+            self.reset()
+
+
+_encoders: dict[str, Encoder] = {}
+
+
+def encoder(path: str) -> Encoder:
+    """One for each worker process."""
+    if path not in _encoders:
+        _encoders[path] = Encoder(path)
+    return _encoders[path]
 
 
 def _table(rows: list[tuple]) -> pa.RecordBatch:
@@ -128,11 +190,10 @@ def _rows(windows: list, base: int, group: int | None) -> list[tuple]:
 def packer(path: str, size: int, most: int):
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
-        windows, encoder = Windows(size, most), None
+        windows = Windows(size, most)
         for batch in batches:
             rows = []
-            encoder = encoder or Encoder(path)
-            for doc, ids in zip(batch.column("doc_id").to_pylist(), encoder.encode(batch.column("text").to_pylist()), strict=True):
+            for doc, ids in zip(batch.column("doc_id").to_pylist(), encoder(path).encode(batch.column("text").fill_null("")), strict=True):
                 n = len(ids)
                 for start in range(0, n, size):
                     piece = ids[start : start + size]

@@ -62,24 +62,20 @@ SPACES = separators(b"\x20\x09\x0a\x0b\x0c\x0d")
 LINE_END = separators(b"\n")
 
 
-def spans(texts: pa.Array, breaks: np.ndarray = SPACES, fold: bool = True) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all words, and for each text the number of words before it (one entry more than texts)."""
+def buffer(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes of a string array without nulls, and the offsets of its texts in them."""
+    if not len(texts):
+        return np.empty(0, np.uint8), np.zeros(1, np.int64)
     texts = texts.cast(pa.large_string())
-    offsets = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1] if len(texts) else np.zeros(1, np.int64)
+    offsets = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1]
     lo, hi = int(offsets[0]), int(offsets[-1])
-    if hi == lo:
-        return np.empty(0, np.uint64), np.zeros(len(texts) + 1, np.int64)
-    data = np.frombuffer(texts.buffers()[2], np.uint8)[lo:hi]
-    offsets = offsets - lo
+    data = np.frombuffer(texts.buffers()[2], np.uint8)[lo:hi] if hi > lo else np.empty(0, np.uint8)
+    return data, offsets - lo
+
+
+def hash_runs(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold: bool = True) -> np.ndarray:
+    """The hash of each run of bytes; runs are in order and do not overlap. fold: A-Z count as a-z."""
     values = _FOLDED if fold else _VALUES
-    inner = ~breaks[data]
-    first = inner.copy()
-    first[1:] &= ~inner[:-1]
-    heads = offsets[:-1][offsets[:-1] < len(data)]
-    first[heads] = inner[heads]
-    last = inner.copy()
-    last[:-1] &= ~inner[1:] | first[1:]
-    starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
     out = np.empty(len(starts), np.uint64)
     done = 0
     while done < len(starts):
@@ -93,7 +89,23 @@ def spans(texts: pa.Array, breaks: np.ndarray = SPACES, fold: bool = True) -> tu
         a, b = starts[done:upto] - begin, ends[done:upto] - begin
         out[done:upto] = mix((sums[b] - sums[a]) * down[a] + (b - a).astype(np.uint64))
         done = upto
-    return out, np.searchsorted(starts, offsets).astype(np.int64)
+    return out
+
+
+def spans(texts: pa.Array, breaks: np.ndarray = SPACES, fold: bool = True) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words, and for each text the number of words before it (one entry more than texts)."""
+    data, offsets = buffer(texts)
+    if not len(data):
+        return np.empty(0, np.uint64), np.zeros(len(texts) + 1, np.int64)
+    inner = ~breaks[data]
+    first = inner.copy()
+    first[1:] &= ~inner[:-1]
+    heads = offsets[:-1][offsets[:-1] < len(data)]
+    first[heads] = inner[heads]
+    last = inner.copy()
+    last[:-1] &= ~inner[1:] | first[1:]
+    starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
+    return hash_runs(data, starts, ends, fold), np.searchsorted(starts, offsets).astype(np.int64)
 
 
 def word_hash(words: list[str]) -> np.ndarray:
