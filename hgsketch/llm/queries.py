@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, line_dedup, packing, pii, quality, secrets, sharding, toxicity
+from . import exact_dedup, jaccard, line_dedup, packing, pii, quality, secrets, sharding, toxicity
 
 QUERIES = {
+    "op1_ngram_jaccard": jaccard.query,
     "op2_pii": pii.query,
     "op3_toxicity": toxicity.query,
     "op4_exact_dedup": exact_dedup.query,
