@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .scratch import durable
 from .words import spans, word_hash
@@ -220,7 +221,7 @@ def sanitised(docs: DataFrame) -> DataFrame:
     rows = found.select("place", "kind", "start", "end").join(terms, "place", "left").filter(F.size("kind") > 0)
     rows = durable(rows.join(found.select("place", F.col("doc_id").alias("__doc"), F.col("text_hash").alias("__hash")), "place").drop("place").dropDuplicates(["__doc", "__hash"]))
     # a document is known by its id and text: rows that repeat an id with other texts keep their own findings
-    hashed = docs.mapInArrow(_with_hash, docs.schema.add("__hash", "long"))
+    hashed = docs.mapInArrow(_with_hash, T.StructType([*docs.schema.fields, T.StructField("__hash", T.LongType())]))
     joined = hashed.join(rows, hashed["doc_id"].eqNullSafe(rows["__doc"]) & (hashed["__hash"] == rows["__hash"]), "left")
     joined = joined.select(*[hashed[c] for c in names], "kind", "start", "end", "terms")
     return joined.mapInArrow(sanitiser, docs.schema)
