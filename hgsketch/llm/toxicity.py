@@ -25,8 +25,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 TOXIC, ORDINARY, CHARS = 2000, 5000, 20_000
-WINDOW, STRIDE = 8, 4
-DICTIONARY = 2048
+WINDOW, STRIDE = 6, 3
+#: Bytes of the ordinary dictionary, and of what the toxic one adds.
+DICTIONARY, ADDED = 8192, 3000
 #: Length in bytes of segments (with the space before), and how much more frequent than in ordinary texts.
 SHORT, LONG, RATIO = 5, 14, 8
 TOP = 3
@@ -38,30 +39,26 @@ def windows(text: str) -> list[bytes]:
 
 
 def _segments(texts: list[str]) -> tuple[Counter, int]:
-    """Counts of the beginnings of words, each word once for each word before it, so that copies count once."""
-    pairs = set()
+    """In how many texts each beginning of a word stands, in surroundings that no text before had (so copies count once)."""
+    found: Counter = Counter()
+    seen: set[tuple[bytes, bytes]] = set()
     for text in texts:
         words = text.lower().encode("utf-8", "replace").split()
-        pairs.update(zip([b"", *words], words))
-    found: Counter = Counter()
-    for _, word in pairs:
-        word = b" " + word + b" "
-        for n in range(SHORT, min(len(word), LONG) + 1):
-            found[word[:n]] += 1
-    return found, max(1, len(pairs))
+        new = set(zip([b"", *words], words)) - seen
+        seen |= new
+        spaced = {b" " + word + b" " for _, word in new}
+        found.update({w[:n] for w in spaced for n in range(SHORT, min(len(w), LONG) + 1)})
+    return found, max(1, len(seen))
 
 
 def recurring(toxic: list[str], ordinary: list[str]) -> bytes:
     """Segments that tell toxic texts from ordinary ones, the most frequent last (nearest to the text)."""
     (a, n_a), (b, n_b) = _segments(toxic), _segments(ordinary)
-    least = max(3, 0.006 * len(toxic))
+    least = max(4, 0.006 * len(toxic))
     good = {s: n for s, n in a.items() if n >= least and n / n_a >= RATIO * (b[s] + 1) / n_b}
-    kept: dict[bytes, int] = {}
-    for s in sorted(s for s in good if s[:-1] not in good):  # the shortest, made longer while it stays as frequent
-        while more := [t for t in good if len(t) == len(s) + 1 and t.startswith(s) and good[t] >= 0.8 * good[s]]:
-            s = max(more, key=lambda t: (good[t], t))
-        kept[s] = good[s]
-    return b"".join(sorted(kept, key=lambda s: (kept[s], s)))[-DICTIONARY:]
+    longer = {s[:-1] for s, n in good.items() if n >= 0.8 * good.get(s[:-1], n + 1)}
+    kept = [s for s in good if s not in longer]
+    return b"".join(sorted(kept, key=lambda s: (good[s], s)))[-ADDED:]
 
 
 def trained(texts: list[str]) -> bytes:
@@ -135,7 +132,11 @@ def fitted(docs: DataFrame, labels: DataFrame) -> Model:
     parts = [labels.filter(F.col("toxic") == k).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n) for k, n in ((1, TOXIC), (0, ORDINARY))]
     picked = F.broadcast(parts[0].unionByName(parts[1]))  # TOXIC + ORDINARY rows at most
     rows = docs.select("doc_id", F.substring(F.coalesce("text", F.lit("")), 1, CHARS).alias("text")).join(picked, "doc_id").collect()
-    rows = sorted((r["doc_id"], r["toxic"], r["text"]) for r in rows)
+    return learnt(sorted((r["doc_id"], r["toxic"], r["text"]) for r in rows), counts)
+
+
+def learnt(rows: list[tuple[int, int, str]], counts: dict[int, int]) -> Model:
+    """A model from (doc_id, toxic, text); counts are of all labels."""
     back = [zlib.crc32(f"back {i}".encode()) % 4 == 0 for i, _, _ in rows]
     texts = {k: [t for (_, y, t), b in zip(rows, back, strict=True) if y == k and not b] for k in (0, 1)}
     kept = [(t, y) for (_, y, t), b in zip(rows, back, strict=True) if b]
