@@ -29,7 +29,7 @@ WORDS = 5
 #: The link rule: PERCENT of the union at least are shared.
 PERCENT = 80
 #: Counters of the sketch (a power of two), and those sent as one row.
-COUNTERS, BLOCK = 1 << 20, 1 << 14
+COUNTERS, BLOCK = 1 << 24, 1 << 18
 #: A shingle is frequent when its counter is above this and above so many times the mean counter.
 LEAST_FREQUENT, MEANS = 64, 4
 #: A frequent signature's group is dealt to so many parts before its leaders meet.
@@ -65,8 +65,8 @@ def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(COUNTERS, np.uint32)
     for batch in batches:
         sets = list(shingle_sets(batch.column("text")))
-        if sets:
-            total += np.bincount((np.concatenate(sets) & U(COUNTERS - 1)).astype(np.int64), minlength=COUNTERS).astype(np.uint32)
+        for found in sets:
+            np.add.at(total, (found & U(COUNTERS - 1)).astype(np.int64), np.uint32(1))
         none = [None] * len(sets)
         columns = [batch.column("doc_id"), pa.array(map(len, sets), pa.int64()), pa.array([digest(s) for s in sets], pa.binary()), pa.array(none, pa.int32()), pa.array(none, pa.binary())]
         yield pa.RecordBatch.from_arrays(columns, names)
@@ -76,24 +76,28 @@ def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip((none, none, none, blocks, packed), types, strict=True)], names)
 
 
+def _level(counts) -> np.ndarray:
+    return np.floor(4 * np.log2(np.asarray(counts, float) + 1)).astype(np.uint8)
+
+
 def _add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sums the counters of the blocks that this task was given, which are few."""
+    """Sums the counters of the blocks that this task was given, which are few, to levels."""
     sums: dict[int, np.ndarray] = {}
     for batch in batches:
         for block, counts in zip(batch.column("block").to_pylist(), batch.column("counts").to_pylist(), strict=True):
-            counts = np.frombuffer(pa.decompress(counts, BLOCK * 4, "zstd", asbytes=True), np.uint32)
-            sums[block] = sums.get(block, np.zeros(BLOCK, np.int64)) + counts
-    yield pa.RecordBatch.from_arrays([pa.array(sums, pa.int32()), pa.array([s.tobytes() for s in sums.values()], pa.binary())], ["block", "counts"])
+            sums.setdefault(block, np.zeros(BLOCK, np.int64))
+            sums[block] += np.frombuffer(pa.decompress(counts, BLOCK * 4, "zstd", asbytes=True), np.uint32)
+    yield pa.RecordBatch.from_arrays([pa.array(sums, pa.int32()), pa.array([_level(s).tobytes() for s in sums.values()], pa.binary())], ["block", "counts"])
 
 
 def levels(summary: DataFrame) -> tuple[np.ndarray, int]:
     """The sketch on a logarithmic scale, a byte a counter, and the highest level that is rare."""
-    total = np.zeros(COUNTERS, np.int64)
+    scale = np.zeros(COUNTERS, np.uint8)
+    total = summary.agg(F.sum("n")).first()[0] or 0
     blocks = summary.filter("block is not null").select("block", "counts").repartition("block").mapInArrow(_add, "block int, counts binary")
-    for block, counts in blocks.collect():  # COUNTERS numbers
-        total[block * BLOCK : (block + 1) * BLOCK] += np.frombuffer(bytes(counts), np.int64)
-    scale = lambda x: np.floor(4 * np.log2(np.asarray(x, float) + 1))
-    return scale(total).astype(np.uint8), int(scale(max(LEAST_FREQUENT, MEANS * total.mean())))
+    for block, counts in blocks.collect():  # COUNTERS bytes
+        scale[block * BLOCK : (block + 1) * BLOCK] = np.frombuffer(bytes(counts), np.uint8)
+    return scale, int(_level(max(LEAST_FREQUENT, MEANS * total / COUNTERS)))
 
 
 def signatures(found: np.ndarray, scale: np.ndarray, rare: int) -> tuple[np.ndarray, np.ndarray]:

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import durable
-from .words import buffer, hash_runs
+from .words import Index, buffer, hash_runs
 
 WINDOW = 2048
 END_ID = 1
@@ -91,22 +91,10 @@ class Encoder:
         self.reset()
 
     def reset(self) -> None:
-        self.slots, self.row = np.zeros(4 * KNOWN, np.uint64), np.zeros(4 * KNOWN, np.int32)
+        self.index = Index(4 * KNOWN)
         self.starts, self.flat = np.zeros(KNOWN + 1, np.int64), np.zeros(4 * KNOWN, np.uint32)
         self.known, self.fill = 0, 0
 
-    def find(self, hashes: np.ndarray) -> np.ndarray:
-        """The row of each hash, or -1."""
-        out = np.full(len(hashes), -1, np.int64)
-        open_, at = np.arange(len(hashes)), hashes % np.uint64(len(self.slots))
-        while len(open_):
-            held = self.slots[at]
-            hit = held == hashes[open_]
-            out[open_[hit]] = self.row[at[hit]]
-            more = ~hit & (held != 0)
-            open_, at = open_[more], (at[more] + np.uint64(1)) % np.uint64(len(self.slots))
-        return out
-
     def learn(self, hashes: np.ndarray, chunks: list[str]) -> None:
         """Adds distinct new chunks."""
         ids = [x.ids for i in range(0, len(chunks), 20_000) for x in self.tokenizer.encode_batch_fast(chunks[i : i + 20_000], add_special_tokens=False)]
@@ -118,13 +106,7 @@ class Encoder:
         rows = np.arange(self.known, self.known + len(ids))
         self.starts[rows + 1] = ends
         self.known += len(ids)
-        at = hashes % np.uint64(len(self.slots))
-        while len(rows):
-            free = self.slots[at] == 0
-            self.slots[at[free]] = hashes[free]  # of several that want one slot the last gets it
-            got = self.slots[at] == hashes
-            self.row[at[got]] = rows[got]
-            rows, hashes, at = rows[~got], hashes[~got], (at[~got] + np.uint64(1)) % np.uint64(len(self.slots))
+        self.index.add(hashes, rows)
 
     def encode(self, texts: pa.Array) -> Iterator[np.ndarray]:
         for begin in range(0, len(texts), 256):
@@ -143,7 +125,7 @@ class Encoder:
             while done < len(hashes) or not done:  # a step never asks for more new chunks than the store holds
                 upto = min(len(hashes), done + KNOWN // 2)
                 self.ensure(data, starts[done:upto], ends[done:upto], hashes[done:upto])
-                rows = self.find(hashes[done:upto])
+                rows = self.index.find(hashes[done:upto])
                 part_lengths = self.starts[rows + 1] - self.starts[rows]
                 stops = np.cumsum(part_lengths)
                 at = np.arange(stops[-1] if len(stops) else 0) + np.repeat(self.starts[rows] - stops + part_lengths, part_lengths)
@@ -158,7 +140,7 @@ class Encoder:
 
     def ensure(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, hashes: np.ndarray) -> None:
         for again in (False, True):
-            missing = np.flatnonzero(self.find(hashes) < 0)
+            missing = np.flatnonzero(self.index.find(hashes) < 0)
             new, at = np.unique(hashes[missing], return_index=True)
             if not len(new):
                 return

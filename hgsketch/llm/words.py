@@ -108,6 +108,35 @@ def spans(texts: pa.Array, breaks: np.ndarray = SPACES, fold: bool = True) -> tu
     return hash_runs(data, starts, ends, fold), np.searchsorted(starts, offsets).astype(np.int64)
 
 
+class Index:
+    """An open hash table from 64-bit hashes (not 0) to row numbers, for at most half as many rows as slots."""
+
+    def __init__(self, slots: int) -> None:
+        self.slots, self.row = np.zeros(slots, np.uint64), np.zeros(slots, np.int32)
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The row of each hash, or -1."""
+        out = np.full(len(hashes), -1, np.int64)
+        open_, at = np.arange(len(hashes)), hashes % U(len(self.slots))
+        while len(open_):
+            held = self.slots[at]
+            hit = held == hashes[open_]
+            out[open_[hit]] = self.row[at[hit]]
+            more = ~hit & (held != 0)
+            open_, at = open_[more], (at[more] + U(1)) % U(len(self.slots))
+        return out
+
+    def add(self, hashes: np.ndarray, rows: np.ndarray) -> None:
+        """Adds distinct new hashes."""
+        at = hashes % U(len(self.slots))
+        while len(rows):
+            free = self.slots[at] == 0
+            self.slots[at[free]] = hashes[free]  # of several that want one slot the last gets it
+            got = self.slots[at] == hashes
+            self.row[at[got]] = rows[got]
+            rows, hashes, at = rows[~got], hashes[~got], (at[~got] + U(1)) % U(len(self.slots))
+
+
 def word_hash(words: list[str]) -> np.ndarray:
     """The hash of each word of a list."""
     return spans(pa.array(words, pa.large_string()))[0]
