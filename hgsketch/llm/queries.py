@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, jaccard, line_dedup, packing, pii, quality, secrets, sharding, toxicity
+from . import exact_dedup, jaccard, line_dedup, packing, pii, quality, secrets, segmentation, sharding, toxicity
 
 QUERIES = {
     "op1_ngram_jaccard": jaccard.query,
@@ -14,6 +14,7 @@ QUERIES = {
     "op7_sharding": sharding.query,
     "op8_secrets": secrets.query,
     "op9_line_dedup": line_dedup.query,
+    "op10_segmentation": segmentation.query,
 }
 ORACLES = {
     "op4_exact_dedup": exact_dedup.SQL,

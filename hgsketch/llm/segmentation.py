@@ -33,7 +33,7 @@ OFFSET = 10.0
 CUT = -80.0
 RUN = 1024
 #: Words whose lattices a worker keeps, and bytes of text that are worked on at once.
-KNOWN, STEP = 120_000, 2_000_000
+KNOWN, STEP = 400_000, 2_000_000
 SPACE = "▁".encode()
 
 
@@ -53,7 +53,7 @@ class Vocabulary:
                 self.spelled[i] = bytes([int(names[i][3:5], 16)])
         for i in usual:
             self.spelled[i] = names[i]
-        self.log = -np.log(OFFSET + np.array([-sp.get_score(i) if i in set(usual[:0]) or not sp.is_byte(i) else n for i in range(n)]))
+        self.log = -np.log(OFFSET + np.array([n if sp.is_byte(i) else max(0.0, -sp.get_score(i)) for i in range(n)]))
         flat = np.frombuffer(b"".join(names[i] for i in usual), np.uint8)
         ends = np.cumsum([len(names[i]) for i in usual])
         starts = ends - [len(names[i]) for i in usual]
@@ -82,8 +82,16 @@ class Lattices:
     def reset(self) -> None:
         self.index, self.words = Index(4 * KNOWN), 0
         self.root = np.zeros(KNOWN + 1, np.int64)  # first node of each word
-        self.first = np.zeros(1, np.int64)  # first edge of each node, and one more
-        self.ids, self.step, self.log, self.upto = (np.zeros(0, t) for t in (np.int32, np.int32, np.float32, np.float32))
+        self.first = np.zeros(1 << 16, np.int32)  # first edge of each node, and one more
+        self.ids, self.step, self.log, self.upto = (np.zeros(1 << 16, t) for t in (np.uint16, np.uint16, np.float32, np.float32))
+        self.nodes = self.edges = 0
+
+    def _put(self, name: str, at: int, values: np.ndarray) -> None:
+        held = getattr(self, name)
+        while at + len(values) > len(held):
+            held = np.concatenate([held, np.zeros_like(held)])
+        held[at : at + len(values)] = values
+        setattr(self, name, held)
 
     def add(self, hashes: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
         """Builds the lattices of distinct new words, the runs of data from starts to ends."""
@@ -139,13 +147,12 @@ class Lattices:
         upto = sums - before
         upto[np.append(fresh[1:], True)] = 2.0  # the last edge of a node takes what rounding leaves
         counts = np.bincount(node, minlength=len(mass))
-        base_node, base_edge = len(self.first) - 1, len(self.ids)
-        self.root[self.words : self.words + len(sizes)] = base_node + tops - sizes + np.arange(len(sizes))
-        self.first = np.concatenate([self.first, base_edge + np.cumsum(counts)])
-        self.ids = np.concatenate([self.ids, ids.astype(np.int32)])
-        self.step = np.concatenate([self.step, length.astype(np.int32)])
-        self.log = np.concatenate([self.log, given.astype(np.float32)])
-        self.upto = np.concatenate([self.upto, upto.astype(np.float32)])
+        self.root[self.words : self.words + len(sizes)] = self.nodes + tops - sizes + np.arange(len(sizes))
+        self._put("first", self.nodes + 1, self.edges + np.cumsum(counts))
+        for name, values in (("ids", ids), ("step", length), ("log", given), ("upto", upto)):
+            self._put(name, self.edges, values)
+        self.nodes += len(mass)
+        self.edges += len(ids)
         self.index.add(hashes, np.arange(self.words, self.words + len(sizes)))
         self.words += len(sizes)
 
@@ -213,7 +220,7 @@ class Sampler:
         open_ = np.flatnonzero(lat.first[node] < lat.first[node + 1])
         at, taken, t = node[open_], [], 0
         while len(open_):
-            edge = lat.first[at].copy()
+            edge = lat.first[at].astype(np.int64)
             u = uniform(seed[open_], salt * 4099 + t).astype(np.float32)
             more = np.flatnonzero(u > lat.upto[edge])
             while len(more):
@@ -221,7 +228,7 @@ class Sampler:
                 more = more[u[more] > lat.upto[edge[more]]]
             taken.append((open_, edge))
             counts[open_] += 1
-            at = at + lat.step[edge]
+            at = at + lat.step[edge].astype(np.int64)
             going = lat.first[at] < lat.first[at + 1]
             open_, at, t = open_[going], at[going], t + 1
         offset = np.cumsum(counts) - counts
@@ -235,8 +242,8 @@ class Sampler:
         lat = self.lattices
         n = int(np.searchsorted(-upto, -(start + CUT), "right")) if len(upto) else 0
         mine = edges[:n]
-        node = np.searchsorted(lat.first, mine, "right") - 1
-        a, b = lat.first[node], lat.first[node + 1]
+        node = np.searchsorted(lat.first[: lat.nodes + 1], mine.astype(np.int32), "right") - 1
+        a, b = lat.first[node].astype(np.int64), lat.first[node + 1].astype(np.int64)
         sizes = b - a
         stops = np.cumsum(sizes)
         all_ = np.arange(stops[-1] if n else 0) + np.repeat(a - stops + sizes, sizes)
@@ -284,7 +291,7 @@ class Sampler:
                 path = np.concatenate([s["prefix"], mine])
                 words = np.repeat(np.arange(s["word"], s["word"] + n), counts[p : p + n])
                 total = float(sums[-1]) if len(sums) else s["log"]
-                s["found"].append((lat.ids[path], total))
+                s["found"].append((lat.ids[path].astype(np.int32), total))
                 before = np.append(s["log"], sums[:-1]) if len(sums) else sums
                 s["open"].append((*self.frontier(mine, before, s["log"], s["value"], seeds[i : i + 1], 100 + round_), path, len(s["prefix"]), words))
                 best = max(((float(f[0].max()), j) for j, f in enumerate(s["open"]) if len(f[0])), default=None)
@@ -294,7 +301,7 @@ class Sampler:
                 values, logs, steps, siblings, path, done, words = s["open"][best[1]]
                 k = int(values.argmax())
                 edge, step = siblings[k], int(steps[k])
-                from_node = int(np.searchsorted(lat.first, edge, "right") - 1)
+                from_node = int(np.searchsorted(lat.first[: lat.nodes + 1], np.int32(edge), "right") - 1)
                 s |= {"value": float(values[k]), "log": float(logs[k]), "prefix": np.append(path[: done + step], edge), "word": int(words[step])}
                 s["node"] = from_node + int(lat.step[edge])
                 values[k] = -np.inf
