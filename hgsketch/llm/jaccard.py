@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import durable, join_hot, release, small
-from .words import U, chained, mix, spans
+from .words import U, chained, mix, slices, spans
 
 WORDS = 5
 #: The link rule: PERCENT of the union at least are shared.
@@ -63,7 +63,7 @@ def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     names = [x.split()[0] for x in SUMMARY.split(", ")]
     types = [pa.int64(), pa.int64(), pa.binary(), pa.int32(), pa.binary()]
     total = np.zeros(COUNTERS, np.uint32)
-    for batch in batches:
+    for batch in slices(batches):
         sets = list(shingle_sets(batch.column("text")))
         for found in sets:
             np.add.at(total, (found & U(COUNTERS - 1)).astype(np.int64), np.uint32(1))
@@ -137,7 +137,7 @@ def signer(shared):
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scale, rare = shared.value
         seen: set[bytes] = set()
-        for batch in batches:
+        for batch in slices(batches):
             sigs, parts, sizes, docs = [], [], [], []
             for doc, found in zip(batch.column("doc_id").to_pylist(), shingle_sets(batch.column("text")), strict=True):
                 if len(found) and doc is not None and (key := digest(found)) not in seen:
@@ -281,7 +281,7 @@ def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _with_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows (digest, bucket, text) to (bucket, digest, found); a text with another digest belongs to another row."""
-    for batch in batches:
+    for batch in slices(batches):
         found = [(b, d, s.tobytes()) for b, d, s in zip(batch.column("bucket").to_pylist(), batch.column("digest").to_pylist(), shingle_sets(batch.column("text")), strict=True) if digest(s) == d]
         yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], t) for i, t in enumerate((pa.list_(pa.binary()), pa.binary(), pa.binary()))], ["buckets", "digest", "found"])
 

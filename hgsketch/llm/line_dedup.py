@@ -18,13 +18,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import durable, join_hot
-from .words import LINE_END, chained, spans
+from .words import LINE_END, chained, slices, spans
 
 LINES = 3
 
 
 def line_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         hashes, heads = spans(batch.column("text").fill_null(""), LINE_END, fold=False)
         found = [chained(hashes[a:b], LINES).view(np.int64) for a, b in zip(heads[:-1], heads[1:], strict=True)]
         flat = pa.ListArray.from_arrays(np.cumsum([0, *map(len, found)]).astype(np.int32), pa.array(np.concatenate([*found, np.empty(0, np.int64)])))

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import durable
-from .words import Index, buffer, hash_runs
+from .words import Index, buffer, hash_runs, slices
 
 WINDOW = 2048
 END_ID = 1
@@ -32,7 +32,7 @@ OPEN = 64
 #: Partitions whose leftovers are merged together.
 MERGED = 64
 #: Chunks whose ids a worker keeps at most.
-KNOWN = 1_000_000
+KNOWN = 500_000
 
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 FIELDS = [x.split()[0] for x in PIECE.split(", ")]
@@ -173,7 +173,7 @@ def packer(path: str, size: int, most: int):
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
         windows = Windows(size, most)
-        for batch in batches:
+        for batch in slices(batches):
             rows = []
             for doc, ids in zip(batch.column("doc_id").to_pylist(), encoder(path).encode(batch.column("text").fill_null("")), strict=True):
                 n = len(ids)

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .scratch import durable
-from .words import spans, word_hash
+from .words import slices, spans, word_hash
 
 LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -98,7 +98,7 @@ def neighbours(text: str, start: int, end: int) -> list[tuple[str, int, int]]:
 
 
 def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         rows = []
         for text in batch.column("text").to_pylist():
             found = patterns(text or "")
@@ -116,7 +116,7 @@ def _counter(terms: np.ndarray):
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(len(terms), np.int64)
-        for batch in batches:
+        for batch in slices(batches):
             hashes, heads = spans(batch.column("text").fill_null(""))
             at = np.minimum(np.searchsorted(terms, hashes), len(terms) - 1)
             hit = np.flatnonzero(terms[at] == hashes)
@@ -197,7 +197,7 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 def sanitiser(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Replaces the findings and terms of each text. Overlapping spans are replaced together, by the first."""
-    for batch in batches:
+    for batch in slices(batches):
         columns = batch.to_pydict()
         out = []
         for text, kinds, starts, ends, terms in zip(*[columns[c] for c in ("text", "kind", "start", "end", "terms")], strict=True):
@@ -228,6 +228,6 @@ def sanitised(docs: DataFrame) -> DataFrame:
 
 
 def _with_hash(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         hashes = [int.from_bytes(hashlib.blake2b((t or "").encode(), digest_size=8).digest(), "little", signed=True) for t in batch.column("text").to_pylist()]
         yield batch.append_column("__hash", pa.array(hashes, pa.int64()))

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .words import U, Index, hash_runs, mix
+from .words import U, Index, hash_runs, mix, slices
 
 SAMPLES = 2
 OFFSET = 10.0
@@ -350,7 +350,7 @@ def segmented(docs: DataFrame, path: str, samples: int = SAMPLES, with_ids: bool
         own = sampler(path, samples)
         names = [x.split()[0] for x in schema.split(", ")]
         types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.bool_(), pa.list_(pa.int32())][: len(names)]
-        for batch in batches:
+        for batch in slices(batches):
             docs_ = batch.column("doc_id").to_pylist()
             seeds = mix(batch.column("doc_id").fill_null(-(2**63)).to_numpy().view(np.uint64) + U(17))
             texts = [(t or "").encode() for t in batch.column("text").to_pylist()]

@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .words import slices
+
 TOXIC, ORDINARY, CHARS = 2000, 5000, 20_000
 WINDOW, STRIDE = 6, 3
 #: Bytes of the ordinary dictionary, and of what the toxic one adds.
@@ -151,7 +153,7 @@ def learnt(rows: list[tuple[int, int, str]], counts: dict[int, int]) -> Model:
 
 def scores(docs: DataFrame, model: Model) -> DataFrame:
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             found = [model.score(t) for t in batch.column("text").to_pylist()]
             yield batch.select(["doc_id", "held_out"]).append_column("score", pa.array(found, pa.float64()))
 
@@ -164,7 +166,7 @@ def without_toxic(docs: DataFrame, model: Model) -> DataFrame:
     """The rows of docs that are not taken for toxic, with all their columns."""
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             yield batch.filter(pa.array([model.score(t) < 0.5 for t in batch.column("text").to_pylist()], pa.bool_()))
 
     return docs.mapInArrow(keep, docs.schema)

@@ -6,8 +6,11 @@ prefix sums, with a finishing mix. Memory does not depend on the length of a tex
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 U = np.uint64
 STEP = 1 << 20
@@ -62,6 +65,18 @@ SPACES = separators(b"\x20\x09\x0a\x0b\x0c\x0d")
 LINE_END = separators(b"\n")
 
 
+def slices(batches: Iterator[pa.RecordBatch], limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """The rows of batches in parts of about so many bytes of text (a row is never cut), so that memory stays small."""
+    for batch in batches:
+        sizes = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy(zero_copy_only=False)
+        part = np.cumsum(sizes, dtype=np.int64) // limit
+        cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), batch.num_rows]
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            yield batch.slice(a, b - a)
+        del batch
+        pa.default_memory_pool().release_unused()
+
+
 def buffer(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """The bytes of a string array without nulls, and the offsets of its texts in them."""
     if not len(texts):
