@@ -13,7 +13,6 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import hashing
-from ..model import incidence
 from ..plans.spec import LIMB_BITS, PRIME, Spec
 
 KEYS = ["copy", "round", "rep", "vid", "lvl"]
@@ -29,25 +28,25 @@ def _summed(rows: DataFrame, keys: list[str], spec: Spec) -> DataFrame:
     return out.filter(reduce(lambda a, b: a | b, [F.col(v) != 0 for v in spec.values]))
 
 
-def measured(edges: DataFrame, spec: Spec) -> DataFrame:
-    """Uncombined cell rows of edges (members, mult[, copies]); copies, an array, restricts an edge to some copies."""
-    rows = incidence_with_copies(edges) if "copies" in edges.columns else incidence(edges).withColumn("copies", F.sequence(F.lit(0), F.lit(spec.copies - 1)))
+def measured(edges: DataFrame, spec: Spec, along: list[str] | None = None) -> DataFrame:
+    """Uncombined cell rows of edges (members, mult[, copies]); copies, an array, restricts an edge to some copies.
+
+    along: further columns of edges that the rows carry.
+    """
+    along = along or []
+    copies = F.col("copies") if "copies" in edges.columns else F.sequence(F.lit(0), F.lit(spec.copies - 1))
+    rows = edges.select("members", "mult", copies.alias("copies"), *along, F.posexplode("members").alias("pos", "vid"))
+    coef = F.when(F.col("pos") == 0, F.size("members") - 1).otherwise(-1) * F.col("mult")
     base = hashing.member_hash(F.col("members"))
-    rows = rows.select("vid", "members", _mod(F.col("coef")).alias("c"), base.alias("base"), "copies")
+    rows = rows.select("vid", "members", _mod(coef.cast("long")).alias("c"), base.alias("base"), "copies", *along)
     mask = (1 << LIMB_BITS) - 1
     limb = lambda j, b: F.coalesce(F.shiftright(F.get("members", F.lit(j)), LIMB_BITS * b).bitwiseAND(mask), F.lit(0).cast("long"))
     values = [_mod(F.col("c") * limb(j, b)).alias(f"s{j}_{b}") for j in range(spec.rank) for b in range(spec.limbs)]
     values += [_mod(F.col("c") * hashing.fingerprint(F.col("base"), spec.seed, i)).alias(f"f{i}") for i in (1, 2)]
-    rows = rows.select("vid", "base", "copies", "c", *values)
-    rows = rows.select("*", F.explode("copies").alias("copy")).drop("copies")
+    rows = rows.select("vid", "base", "c", *values, *along, F.explode("copies").alias("copy"))
     rows = rows.select("*", F.explode(F.sequence(F.lit(0), F.lit(spec.rounds * spec.reps - 1))).alias("at"))
     rows = rows.withColumns({"round": F.floor(F.col("at") / spec.reps).cast("int"), "rep": (F.col("at") % spec.reps).cast("int")})
-    return rows.withColumn("lvl", hashing.level(F.col("base"), spec.seed, F.col("copy"), F.col("round"), F.col("rep"))).select(*KEYS, *spec.values)
-
-
-def incidence_with_copies(edges: DataFrame) -> DataFrame:
-    rows = edges.select("members", "mult", "copies", F.posexplode("members").alias("pos", "vid"))
-    return rows.select("vid", "members", "copies", (F.when(F.col("pos") == 0, F.size("members") - 1).otherwise(-1) * F.col("mult")).cast("long").alias("coef"))
+    return rows.withColumn("lvl", hashing.level(F.col("base"), spec.seed, F.col("copy"), F.col("round"), F.col("rep"))).select(*KEYS, *spec.values, *along)
 
 
 def sketch(edges: DataFrame, spec: Spec) -> DataFrame:
