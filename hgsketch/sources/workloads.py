@@ -204,7 +204,7 @@ def fixture_triples(spark, sf=None):
 
 
 #: rank and limbs of each workload's vertex ids.
-SHAPE = {"w11": (4, 1), "w12": (4, 1), "w13": (4, 1), "w14": (3, 1), "w15": (2, 2), "w16": (2, 2)}
+SHAPE = {"fixture_triples": (3, 1), "w11": (4, 1), "w12": (4, 1), "w13": (4, 1), "w14": (3, 1), "w15": (2, 2), "w16": (2, 2)}
 
 
 def build(name: str, spark, sf_dir: str) -> DataFrame:
