@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import durable
-from .words import Index, buffer, hash_runs, slices
+from .words import Index, buffer, hash_runs, held, slices
 
 WINDOW = 2048
 END_ID = 1
@@ -151,16 +151,6 @@ class Encoder:
             self.reset()
 
 
-_encoders: dict[str, Encoder] = {}
-
-
-def encoder(path: str) -> Encoder:
-    """One for each worker process."""
-    if path not in _encoders:
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
-
-
 def _table(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (zip(*rows) if rows else [[]] * len(ARROW))], schema=ARROW)
 
@@ -173,9 +163,9 @@ def packer(path: str, size: int, most: int):
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
         windows = Windows(size, most)
-        for batch in slices(batches):
+        for batch in slices(batches, keep=True):
             rows = []
-            for doc, ids in zip(batch.column("doc_id").to_pylist(), encoder(path).encode(batch.column("text").fill_null("")), strict=True):
+            for doc, ids in zip(batch.column("doc_id").to_pylist(), held(("encoder", path), lambda: Encoder(path)).encode(batch.column("text").fill_null("")), strict=True):
                 n = len(ids)
                 for start in range(0, n, size):
                     piece = ids[start : start + size]

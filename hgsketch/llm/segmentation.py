@@ -26,14 +26,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .words import U, Index, hash_runs, mix, slices
+from .words import U, Index, Runs, hash_runs, held, mix, slices
 
 SAMPLES = 2
 OFFSET = 10.0
-CUT = -80.0
+CUT = -40.0
 RUN = 1024
 #: Words whose lattices a worker keeps, and bytes of text that are worked on at once.
-KNOWN, STEP = 400_000, 2_000_000
+KNOWN, STEP = 800_000, 2_000_000
 SPACE = "▁".encode()
 
 
@@ -54,12 +54,14 @@ class Vocabulary:
         for i in usual:
             self.spelled[i] = names[i]
         self.log = -np.log(OFFSET + np.array([n if sp.is_byte(i) else max(0.0, -sp.get_score(i)) for i in range(n)]))
-        flat = np.frombuffer(b"".join(names[i] for i in usual), np.uint8)
-        ends = np.cumsum([len(names[i]) for i in usual])
-        starts = ends - [len(names[i]) for i in usual]
-        self.index = Index(1 << 18)
-        self.index.add(hash_runs(flat, starts, ends, False) | U(1), np.array(usual))
-        self.lengths = sorted({len(names[i]) for i in usual})
+        # every beginning of a piece, with the piece's id, or n where it is no piece itself
+        known = {names[i]: i for i in usual}
+        begun = sorted({names[i][:k] for i in usual for k in range(1, len(names[i]) + 1)})
+        flat = np.frombuffer(b"".join(begun), np.uint8)
+        ends = np.cumsum([len(x) for x in begun])
+        self.index = Index(1 << 20)
+        self.index.add(hash_runs(flat, ends - [len(x) for x in begun], ends, False) | U(1), np.array([known.get(x, n) for x in begun]))
+        self.size, self.longest = n, max(map(len, begun))
         self.flat = np.frombuffer(b"".join(self.spelled), np.uint8)
         self.ends = np.cumsum([len(x) for x in self.spelled])
 
@@ -106,24 +108,26 @@ class Lattices:
         width = np.minimum(width, left[heads])
         begin, length, ids = [], [], []
         spelled = np.zeros(len(heads), bool)
-        for n in self.vocabulary.lengths:
-            some = np.flatnonzero(left[heads] >= n)
-            if not len(some):
+        runs, going = Runs(data), np.arange(len(heads))
+        for n in range(1, self.vocabulary.longest + 1):  # runs grow while they begin a piece
+            going = going[left[heads[going]] >= n]
+            if not len(going):
                 break
-            p = heads[some]
-            row = self.vocabulary.index.find(hash_runs(data, p, p + n, False) | U(1))
-            hit = row >= 0
-            begin.append(p[hit])
-            length.append(np.full(int(hit.sum()), n))
-            ids.append(row[hit])
-            spelled[some[hit & (width[some] == n)]] = True
+            row = self.vocabulary.index.find(runs.hash(heads[going], n) | U(1))
+            going, row = going[row >= 0], row[row >= 0]
+            whole = row < self.vocabulary.size
+            some = going[whole]
+            begin.append(heads[some])
+            length.append(np.full(len(some), n))
+            ids.append(row[whole])
+            spelled[some[width[some] == n]] = True
         for k in range(4):  # bytes of characters that are no piece
             p = heads[~spelled & (width > k)] + k
             begin.append(p)
             length.append(np.ones(len(p), np.int64))
             ids.append(self.vocabulary.byte_id[data[p]].astype(np.int64))
         begin, length, ids = np.concatenate(begin), np.concatenate(length), np.concatenate(ids)
-        order = np.lexsort((begin, left[begin]))  # from the words' ends to their beginnings
+        order = np.argsort((left[begin] << 40) | begin)  # from the words' ends to their beginnings
         begin, length, ids = begin[order], length[order], ids[order]
         log = self.vocabulary.log[ids]
         node = begin + word[begin]
@@ -139,7 +143,7 @@ class Lattices:
             mass[node[a:b][new]] = np.where(np.isfinite(top), safe + np.log(np.maximum(total, 1e-300)), -np.inf)
         given = log + mass[node + length] - np.where(np.isfinite(mass[node]), mass[node], 0.0)
         keep = np.isfinite(given) & np.isfinite(mass[node])
-        order = np.flatnonzero(keep)[np.argsort(node[keep], kind="stable")]
+        order = np.flatnonzero(keep)[np.argsort((node[keep] << 12) | length[keep])]
         node, length, ids, given = node[order], length[order], ids[order], given[order]
         sums = np.cumsum(np.exp(given))
         fresh = np.append(True, node[1:] != node[:-1]) if len(node) else np.zeros(0, bool)
@@ -318,16 +322,6 @@ class Sampler:
             yield out
 
 
-_samplers: dict[tuple[str, int], Sampler] = {}
-
-
-def sampler(path: str, samples: int) -> Sampler:
-    """One for each worker process."""
-    if (path, samples) not in _samplers:
-        _samplers[path, samples] = Sampler(path, samples)
-    return _samplers[path, samples]
-
-
 SEGMENTED = "doc_id long, sample int, n_ids long, ids_crc32 long, log_probability double, log_inclusion double, round_trip boolean"
 
 
@@ -347,10 +341,10 @@ def segmented(docs: DataFrame, path: str, samples: int = SAMPLES, with_ids: bool
     schema = SEGMENTED + (", ids array<int>" if with_ids else "")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = sampler(path, samples)
+        own = held(("sampler", path, samples), lambda: Sampler(path, samples))
         names = [x.split()[0] for x in schema.split(", ")]
         types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.bool_(), pa.list_(pa.int32())][: len(names)]
-        for batch in slices(batches):
+        for batch in slices(batches, keep=True):
             docs_ = batch.column("doc_id").to_pylist()
             seeds = mix(batch.column("doc_id").fill_null(-(2**63)).to_numpy().view(np.uint64) + U(17))
             texts = [(t or "").encode() for t in batch.column("text").to_pylist()]

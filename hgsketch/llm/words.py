@@ -6,6 +6,8 @@ prefix sums, with a finishing mix. Memory does not depend on the length of a tex
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -65,8 +67,30 @@ SPACES = separators(b"\x20\x09\x0a\x0b\x0c\x0d")
 LINE_END = separators(b"\n")
 
 
-def slices(batches: Iterator[pa.RecordBatch], limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
-    """The rows of batches in parts of about so many bytes of text (a row is never cut), so that memory stays small."""
+_held: dict[object, object] = {}
+
+
+def held(key: object, make):
+    """An object that a worker process keeps from task to task; asking for another one drops it."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = make()
+    return _held[key]
+
+
+def _trim() -> None:
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no malloc_trim
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def slices(batches: Iterator[pa.RecordBatch], limit: int = 4 << 20, keep: bool = False) -> Iterator[pa.RecordBatch]:
+    """The rows of batches in parts of about so many bytes of text (a row is never cut), so that memory stays small.
+
+    keep leaves what held() holds in memory; other operators drop it.
+    """
+    if not keep:
+        _held.clear()
     for batch in batches:
         sizes = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy(zero_copy_only=False)
         part = np.cumsum(sizes, dtype=np.int64) // limit
@@ -74,7 +98,7 @@ def slices(batches: Iterator[pa.RecordBatch], limit: int = 4 << 20) -> Iterator[
         for a, b in zip(cuts[:-1], cuts[1:], strict=True):
             yield batch.slice(a, b - a)
         del batch
-        pa.default_memory_pool().release_unused()
+        _trim()
 
 
 def buffer(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -107,6 +131,18 @@ def hash_runs(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold: bool
     return out
 
 
+class Runs:
+    """Hashes of any runs of some bytes, from one array of sums: as hash_runs without folding."""
+
+    def __init__(self, data: np.ndarray) -> None:
+        up, self.down = _tables(len(data) + 1)
+        self.sums = np.zeros(len(data) + 1, np.uint64)
+        np.cumsum(_VALUES[data] * up[: len(data)], out=self.sums[1:])
+
+    def hash(self, starts: np.ndarray, n: int) -> np.ndarray:
+        return mix((self.sums[starts + n] - self.sums[starts]) * self.down[starts] + U(n))
+
+
 def spans(texts: pa.Array, breaks: np.ndarray = SPACES, fold: bool = True) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words, and for each text the number of words before it (one entry more than texts)."""
     data, offsets = buffer(texts)
