@@ -17,6 +17,10 @@ from .local import DecodeError
 from .sampler import sample_nonzero
 
 
+#: Chosen hyperedges of one round that the driver joins itself; more are joined by the distributed loop.
+DRIVER_PICKS = 100_000
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
     """A checkpoint in the cluster's shared folder (spark.checkpoint.dir); a local one of its own in local mode only."""
     sc = df.sparkSession.sparkContext
@@ -32,6 +36,23 @@ def contract(labels: DataFrame, picks: DataFrame) -> DataFrame:
     """Joins the components of the members of each pick: labels (copy, vid, comp), picks (copy, members)."""
     member = picks.select("copy", F.explode("members").alias("vid"), "members").join(labels, ["copy", "vid"])
     stars = member.groupBy("copy", "members").agg(F.collect_set("comp").alias("comps")).filter(F.size("comps") > 1)
+    few = stars.select("copy", "comps").limit(DRIVER_PICKS + 1).collect()
+    if len(few) <= DRIVER_PICKS:  # within a checked bound the components are joined on the driver
+        parent: dict = {}
+
+        def find(x):
+            while parent.get(x, x) != x:
+                parent[x] = parent.get(parent[x], parent[x])
+                x = parent[x]
+            return x
+
+        for r in few:
+            roots = sorted({find((r["copy"], c)) for c in r["comps"]})
+            for x in roots[1:]:
+                parent[x] = roots[0]
+        found = labels.sparkSession.createDataFrame([(c, v, find((c, v))[1]) for c, v in parent], "copy int, comp long, label long")
+        joined = labels.join(F.broadcast(found), ["copy", "comp"], "left")
+        return joined.select("copy", "vid", F.coalesce("label", "comp").alias("comp"))
     edges = stars.select("copy", F.array_min("comps").alias("a"), F.explode("comps").alias("b")).filter("a <> b")
     roots = component_labels(edges.select("copy", "a", "b"))
     joined = labels.join(roots.withColumnRenamed("node", "comp"), ["copy", "comp"], "left")

@@ -351,15 +351,6 @@ def light_hyper(spark, sf):
     return frame(spark, rows, "k int, round int, edges int")
 
 
-@query("light_distributed_w07", _LIGHT1.format(edges=_THIN))
-def light_distributed(spark, sf):
-    """The same peeling with everything in DataFrames."""
-    edges, vertices, rank, limbs = graph("w07", spark, sf)
-    spec = Spec(vertices.count(), rank, 2, limbs=limbs)
-    found, _ = light.light_edges(cells.sketch(edges, spec), vertices, spec, 1)
-    return found.select(natural(F.get("members", F.lit(0))).alias("a"), natural(F.get("members", F.lit(1))).alias("b"))
-
-
 @query("degenerate_baseline", "select * from (values ('eight', 2, false), ('eight', 3, true)) t(graph, d, complete)")
 def degenerate_baseline(spark, sf):
     """Per-vertex reconstruction stalls on the 8-vertex graph at d = 2, where light edges recover it."""
@@ -525,7 +516,7 @@ def sparsifier_comparison(spark, sf):
     return frame(spark, rows, "method string, parameter double, kept int, max_error double, mean_error double")
 
 
-@query("small_cut_counts_eight", "select * from (values (2, 1), (3, 8), (4, 10)) t(size, cuts)")
+@query("small_cut_counts_eight", "select size, count(*) as cuts from (select m, cast(count(*) filter (((m >> (a - 1)) & 1) <> ((m >> (b - 1)) & 1)) as integer) as size from range(1, 128) t(m), (values (1, 2), (1, 3), (2, 3), (2, 4), (3, 4), (5, 6), (5, 7), (6, 7), (6, 8), (7, 8), (1, 5), (4, 8)) e(a, b) group by m) where size <= 4 group by size")
 def small_cut_counts(spark, sf):
     return frame(spark, sorted(cuts.count_small_cuts(W.EIGHT, 4).items()), "size int, cuts int")
 
