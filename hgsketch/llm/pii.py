@@ -20,9 +20,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from .scratch import durable
+from .scratch import durable, small
 from .words import slices, spans, word_hash
 
 LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -41,6 +40,8 @@ SUPPORT = 3
 GENERALISE, REMOVE = 0.6, 0.9
 #: Terms whose documents are counted in one pass over the corpus.
 TERM_BLOCK = 1_000_000
+#: Documents with findings whose spans (some hundred bytes each) are broadcast; more are joined by a shuffle.
+SPAN_ROWS = 100_000
 
 _LOWER = {c: c + 32 for c in range(65, 91)}
 FOUND = "doc_id long, text_hash long, kind array<int>, start array<long>, end array<long>, entity array<string>, near array<array<struct<term:long,start:long,end:long>>>"
@@ -105,10 +106,9 @@ def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             near = [[w for w in neighbours(text, s, e) if not any(w[1] < y and x < w[2] for _, x, y in found)] for _, s, e in found]
             hashes = iter(word_hash([w for ws in near for w, _, _ in ws]).view(np.int64).tolist())
             near = [[{"term": next(hashes), "start": s, "end": e} for _, s, e in ws] for ws in near]
-            text_hash = int.from_bytes(hashlib.blake2b(text.encode(), digest_size=8).digest(), "little", signed=True) if found else 0
-            rows.append((text_hash, [f[0] for f in found], [f[1] for f in found], [f[2] for f in found], [text[s:e].translate(_LOWER) for _, s, e in found], near))
-        columns = [pa.array([r[i] for r in rows], t) for i, t in enumerate(ARROW.types[1:])]
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *columns], schema=ARROW)
+            rows.append(([f[0] for f in found], [f[1] for f in found], [f[2] for f in found], [text[s:e].translate(_LOWER) for _, s, e in found], near))
+        columns = [pa.array([r[i] for r in rows], t) for i, t in enumerate(ARROW.types[2:])]
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_hash"), *columns], schema=ARROW)
 
 
 def _counter(terms: np.ndarray):
@@ -167,7 +167,7 @@ def disclosures(docs: DataFrame, found: DataFrame, support: int = SUPPORT, least
 
 def found_in(docs: DataFrame) -> DataFrame:
     """A durable row for each document: the patterns' findings and the terms near them."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(scan, FOUND)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(scan, FOUND)
     return durable(rows.withColumn("place", F.monotonically_increasing_id()))
 
 
@@ -214,20 +214,18 @@ def sanitiser(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def sanitised(docs: DataFrame) -> DataFrame:
-    """docs with personal data replaced in text; all other columns as they are."""
+    """docs with personal data replaced in text; all other columns as they are.
+
+    Only texts with findings go through Python. They are matched by doc_id and a hash of the text, so that rows that
+    repeat an id with other texts keep their own findings.
+    """
     names = docs.columns
     found = found_in(docs)
-    terms = term_spans(docs, found)
-    rows = found.select("place", "kind", "start", "end").join(terms, "place", "left").filter(F.size("kind") > 0)
-    rows = durable(rows.join(found.select("place", F.col("doc_id").alias("__doc"), F.col("text_hash").alias("__hash")), "place").drop("place").dropDuplicates(["__doc", "__hash"]))
-    # a document is known by its id and text: rows that repeat an id with other texts keep their own findings
-    hashed = docs.mapInArrow(_with_hash, T.StructType([*docs.schema.fields, T.StructField("__hash", T.LongType())]))
-    joined = hashed.join(rows, hashed["doc_id"].eqNullSafe(rows["__doc"]) & (hashed["__hash"] == rows["__hash"]), "left")
-    joined = joined.select(*[hashed[c] for c in names], "kind", "start", "end", "terms")
-    return joined.mapInArrow(sanitiser, docs.schema)
-
-
-def _with_hash(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in slices(batches):
-        hashes = [int.from_bytes(hashlib.blake2b((t or "").encode(), digest_size=8).digest(), "little", signed=True) for t in batch.column("text").to_pylist()]
-        yield batch.append_column("__hash", pa.array(hashes, pa.int64()))
+    rows = found.filter(F.size("kind") > 0).join(term_spans(docs, found), "place", "left")
+    rows = rows.select(F.col("doc_id").alias("__doc"), F.col("text_hash").alias("__hash"), "kind", "start", "end", "terms")
+    rows = durable(rows.dropDuplicates(["__doc", "__hash"]))
+    matched = docs["doc_id"].eqNullSafe(rows["__doc"]) & (F.xxhash64(docs["text"]) == rows["__hash"])
+    joined = docs.join(small(rows, SPAN_ROWS), matched, "left")
+    kept = [docs[c] for c in names]
+    hit = joined.filter(F.col("kind").isNotNull()).select(*kept, "kind", "start", "end", "terms").mapInArrow(sanitiser, docs.schema)
+    return joined.filter(F.col("kind").isNull()).select(*kept).unionByName(hit)

@@ -148,7 +148,11 @@ def learnt(rows: list[tuple[int, int, str]], counts: dict[int, int]) -> Model:
     model = Model(recurring(texts[1], texts[0]), trained(texts[0]))
     share = {k: counts[k] / max(1, (y == k).sum()) for k in (0, 1)}
     model.fit(np.array([model.features(t) for t, _ in kept]), y, np.array([share[k] for k in y]))
-    return model
+    # the rule is calibrated on texts that the dictionaries had not seen; then the dictionaries see all
+    all_ = {k: [t for _, y_, t in rows if y_ == k] for k in (0, 1)}
+    whole = Model(recurring(all_[1], all_[0]), trained(all_[0]))
+    whole.weights = model.weights
+    return whole
 
 
 def scores(docs: DataFrame, model: Model) -> DataFrame:
