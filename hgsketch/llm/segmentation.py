@@ -217,8 +217,8 @@ class Sampler:
         self.lattices = Lattices(self.vocabulary)
         self.samples = samples
 
-    def dive(self, node: np.ndarray, seed: np.ndarray, salt: int) -> tuple[np.ndarray, np.ndarray]:
-        """From each node to its word's end: the edges taken, word after word, and their number for each."""
+    def dive(self, node: np.ndarray, seed: np.ndarray, salt: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """From each node to its word's end: the edges taken and their first nodes, word after word, and their number for each."""
         lat = self.lattices
         counts = np.zeros(len(node), np.int64)
         open_ = np.flatnonzero(lat.first[node] < lat.first[node + 1])
@@ -230,23 +230,27 @@ class Sampler:
             while len(more):
                 edge[more] += 1
                 more = more[u[more] > lat.upto[edge[more]]]
-            taken.append((open_, edge))
+            taken.append((open_, edge, at))
             counts[open_] += 1
             at = at + lat.step[edge].astype(np.int64)
             going = lat.first[at] < lat.first[at + 1]
             open_, at, t = open_[going], at[going], t + 1
         offset = np.cumsum(counts) - counts
-        out = np.zeros(int(counts.sum()), np.int64)
-        for t, (who, edge) in enumerate(taken):
-            out[offset[who] + t] = edge
-        return out, counts
+        out, nodes = np.zeros(int(counts.sum()), np.int64), np.zeros(int(counts.sum()), np.int64)
+        for t, (who, edge, at) in enumerate(taken):
+            place = offset[who] + t
+            out[place], nodes[place] = edge, at
+        return out, nodes, counts
 
-    def frontier(self, edges: np.ndarray, upto: np.ndarray, start: float, value: float, seed: np.ndarray, salt: int):
-        """The siblings of a dive's edges: perturbed values, log-probabilities, steps and edges. upto: sums before each edge."""
+    def frontier(self, edges: np.ndarray, nodes: np.ndarray, upto: np.ndarray, start: float, value: float, seed: np.ndarray, salt: int):
+        """The siblings of a dive's edges: perturbed values, log-probabilities, steps, edges and their first nodes.
+
+        upto: the log-probability before each edge.
+        """
         lat = self.lattices
         n = int(np.searchsorted(-upto, -(start + CUT), "right")) if len(upto) else 0
         mine = edges[:n]
-        node = np.searchsorted(lat.first[: lat.nodes + 1], mine.astype(np.int32), "right") - 1
+        node = nodes[:n]
         a, b = lat.first[node].astype(np.int64), lat.first[node + 1].astype(np.int64)
         sizes = b - a
         stops = np.cumsum(sizes)
@@ -256,7 +260,7 @@ class Sampler:
         all_, step = all_[other], step[other]
         log = upto[:n][step] + lat.log[all_]
         noise = -np.log(uniform(seed + mix(np.arange(1, len(all_) + 1, dtype=np.uint64)), salt))
-        return -np.logaddexp(-value, -log + np.log(noise)), log, step, all_
+        return -np.logaddexp(-value, -log + np.log(noise)), log, step, all_, node[step]
 
     def sample(self, texts: list[bytes], seeds: np.ndarray) -> Iterator[list[tuple[np.ndarray, float, float]]]:
         """For each text: its segmentations as (ids, log-probability, log of the inclusion score)."""
@@ -283,7 +287,7 @@ class Sampler:
             for i, p, n in zip(live, place, lengths, strict=True):
                 if n and state[i]["node"] is not None:
                     node[p] = state[i]["node"]
-            edges, counts = self.dive(node, seed[which], 2 + round_)
+            edges, nodes, counts = self.dive(node, seed[which], 2 + round_)
             edge_ends = np.cumsum(counts)
             next_live = []
             for i, p, n in zip(live, place, lengths, strict=True):
@@ -297,17 +301,16 @@ class Sampler:
                 total = float(sums[-1]) if len(sums) else s["log"]
                 s["found"].append((lat.ids[path].astype(np.int32), total))
                 before = np.append(s["log"], sums[:-1]) if len(sums) else sums
-                s["open"].append((*self.frontier(mine, before, s["log"], s["value"], seeds[i : i + 1], 100 + round_), path, len(s["prefix"]), words))
+                s["open"].append((*self.frontier(mine, nodes[a:b], before, s["log"], s["value"], seeds[i : i + 1], 100 + round_), path, len(s["prefix"]), words))
                 best = max(((float(f[0].max()), j) for j, f in enumerate(s["open"]) if len(f[0])), default=None)
                 s["next"] = best[0] if best else -np.inf
                 if best is None or round_ + 1 == self.samples:
                     continue
-                values, logs, steps, siblings, path, done, words = s["open"][best[1]]
+                values, logs, steps, siblings, from_nodes, path, done, words = s["open"][best[1]]
                 k = int(values.argmax())
                 edge, step = siblings[k], int(steps[k])
-                from_node = int(np.searchsorted(lat.first[: lat.nodes + 1], np.int32(edge), "right") - 1)
                 s |= {"value": float(values[k]), "log": float(logs[k]), "prefix": np.append(path[: done + step], edge), "word": int(words[step])}
-                s["node"] = from_node + int(lat.step[edge])
+                s["node"] = int(from_nodes[k]) + int(lat.step[edge])
                 values[k] = -np.inf
                 next_live.append(i)
             live = next_live
