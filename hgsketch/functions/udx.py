@@ -5,21 +5,22 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udf, udtf
 
 
-@udf("array<bigint>")
+@udf(T.ArrayType(T.LongType()))
 def hg_canonical(members):
     return None if members is None else sorted({m for m in members if m is not None})
 
 
-@pandas_udf("bigint")
+@pandas_udf(T.LongType())
 def hg_min_degree(vertex: pd.Series) -> int:
     """A grouped aggregate: the least number of rows of any vertex in a group."""
     return int(vertex.value_counts().min()) if len(vertex) else 0
 
 
-@udtf(returnType="vid: bigint, coef: bigint")
+@udtf(returnType=T.StructType([T.StructField("vid", T.LongType()), T.StructField("coef", T.LongType())]))
 class HgIncidence:
     """The members of a hyperedge with their coefficients."""
 
