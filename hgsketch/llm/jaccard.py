@@ -364,3 +364,22 @@ def one_of_each(docs: DataFrame) -> DataFrame:
 
 def query(spark, sf_dir: str) -> DataFrame:
     return links(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+SQL = r"""
+with recursive w as (
+  select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as ws from documents
+), s as (
+  select distinct doc_id, unnest(case when len(ws) >= 5 then list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' '))
+                                      when len(ws) > 0 then [array_to_string(ws, ' ')] else [] end) as g from w
+), n as (
+  select doc_id, count(*) as n from s group by 1
+), l as (
+  select a, b from (select x.doc_id as a, y.doc_id as b, count(*) as c from s x join s y on x.g = y.g and x.doc_id <> y.doc_id group by 1, 2) join n p on p.doc_id = a join n q on q.doc_id = b
+  where 100 * c >= 80 * (p.n + q.n - c)
+), r(v, m) as (
+  select doc_id, doc_id from documents union select l.b, r.m from r join l on r.v = l.a where r.m < l.b
+)
+select d.doc_id, coalesce(n.n, 0) as n_shingles, m as component_id
+from documents d left join n using (doc_id) join (select v, min(m) as m from r group by v) on v = d.doc_id
+"""

@@ -125,4 +125,51 @@ def judged(docs: DataFrame) -> DataFrame:
 
 def query(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "char_distance", "word_distance")
+    return judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", F.round("char_distance", 4).alias("char_distance"), F.round("word_distance", 4).alias("word_distance"))
+
+
+def sql() -> str:
+    """The same in DuckDB's SQL, from the same fixed values."""
+    quote = lambda x: x.replace("'", "''")
+    classes = [f"len(regexp_extract_all(text, '{quote(p)}'))" for p in CLASSES.values()]
+    listed = ", ".join(f"('{k}', {i + 1}, '{w}')" for k, ws in COMMON.items() for i, w in enumerate(ws))
+    distances = """select h.doc_id, h.kind, sqrt(greatest(sum(case when p > 0 then p / ps / 2 * log2(p / ps / ((p / ps + q / qs) / 2)) else 0 end
+      + case when q > 0 then q / qs / 2 * log2(q / qs / ((p / ps + q / qs) / 2)) else 0 end), 0)) as d
+    from h join (select doc_id, kind, sum(p) as ps from h group by 1, 2) t using (doc_id, kind) join {0} f using (lang, kind, i) join (select lang, kind, sum(q) as qs from {0} group by 1, 2) u using (lang, kind)
+    where ps > 0 and qs > 0 group by 1, 2"""
+    wide = "select d.doc_id, c.d as char_distance, w.d as word_distance from documents d left join {0} c on c.doc_id = d.doc_id and c.kind = 'char' left join {0} w on w.doc_id = d.doc_id and w.kind = 'word'"
+    return rf"""
+with d as (
+  select doc_id, case when lang in ({", ".join(f"'{k}'" for k in COMMON)}) then lang else '' end as lang, coalesce(text, '') as text from documents
+), w as (
+  select *, regexp_extract_all(text, '{WORD}') as ws, length(regexp_replace(text, '{SPACE}', '', 'g')) as word_chars,
+         list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '{WORD}')) as ls, [{", ".join(classes)}] as cs from d
+), g as (
+  select doc_id, i, ws[i] || chr(10) || ws[i + 1] || chr(10) || ws[i + 2] as g from (select doc_id, ws, unnest(range(1, greatest(len(ws) - 1, 1))) as i from w)
+), v as (
+  select doc_id, count(distinct p) as n_repeat_words from (select doc_id, unnest([i, i + 1, i + 2]) as p from (select doc_id, i, count(*) over (partition by doc_id, g) as n from g) where n > 1) group by 1
+), o(lang, i, word) as (values {listed}
+), x as (
+  select doc_id, lang, lower(word) as word, count(*) as n from (select doc_id, lang, unnest(ws) as word from w) group by all
+), h as (
+  select doc_id, lang, 'char' as kind, 0 as i, word_chars - list_sum(cs) as p from w
+  union all select doc_id, lang, 'char', unnest(range(1, len(cs) + 1)), unnest(cs) from w
+  union all select d.doc_id, d.lang, 'word', o.i, coalesce(x.n, 0) from d join o using (lang) left join x on x.doc_id = d.doc_id and x.word = o.word
+), f1 as (
+  select lang, kind, i, sum(p) as q from h group by 1, 2, 3
+), d1 as ({distances.format("f1")}), n1 as ({wide.format("d1")}
+), f2 as (
+  select lang, kind, i, sum(p) as q from h join n1 using (doc_id) where char_distance <= {FIRST_CHAR_DISTANCE} and coalesce(word_distance, 0) <= {MAX_WORD_DISTANCE} group by 1, 2, 3
+), d2 as ({distances.format("f2")}), n2 as ({wide.format("d2")}
+), e as (
+  select w.doc_id, len(ws) as n_words, word_chars, length(text) - length(translate(text, '#*$%&|<>', '')) as n_symbols, len(ls) - len(list_distinct(ls)) as n_dup_lines,
+         coalesce(n_repeat_words, 0) as n_repeat_words, char_distance, word_distance, coalesce(m.matched, 0) as matched
+  from w left join v using (doc_id) left join n2 using (doc_id) left join (select doc_id, sum(p) as matched from h where kind = 'word' group by 1) m using (doc_id)
+), b as (
+  select *, n_words < {MIN_WORDS} or 100 * n_repeat_words > 50 * n_words as base_failed from e
+)
+select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+       not base_failed and not coalesce((word_chars >= {MIN_CHARS} and char_distance > {MAX_CHAR_DISTANCE}) or (matched >= {MIN_COMMON} and word_distance > {MAX_WORD_DISTANCE}), false) as kept,
+       round(char_distance, 4) as char_distance, round(word_distance, 4) as word_distance
+from b
+"""

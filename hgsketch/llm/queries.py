@@ -17,6 +17,8 @@ QUERIES = {
     "op10_segmentation": segmentation.query,
 }
 ORACLES = {
+    "op1_ngram_jaccard": jaccard.SQL,
+    "op6_quality_rules": quality.sql(),
     "op4_exact_dedup": exact_dedup.SQL,
     "op9_line_dedup": line_dedup.SQL,
 }
