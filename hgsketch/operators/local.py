@@ -20,6 +20,10 @@ class DecodeError(RuntimeError):
     """A component was still not empty after the last round: the result would not be whole."""
 
 
+class TooLarge(ValueError):
+    """A sketch has more cells than the driver takes."""
+
+
 def inverse(x: np.ndarray) -> np.ndarray:
     out, base, e = np.ones_like(x), x % PRIME, PRIME - 2
     while e:
@@ -66,7 +70,7 @@ class LocalSketch:
         """Brings a sketch to the driver, if it is within the limit. vertices (vid) are all vertices."""
         table = cells.limit(limit + 1).toArrow()
         if table.num_rows > limit:
-            raise ValueError(f"more than {limit} cells; use the distributed decoder")
+            raise TooLarge(f"more than {limit} cells; use the distributed decoder")
         vids = np.unique(np.array([r[0] for r in vertices.select("vid").collect()], np.int64))
         own = table.column("vid").to_numpy()
         keys = [table.column(k).to_numpy().astype(np.int64) for k in ("copy", "round", "rep")] + [np.searchsorted(vids, own), table.column("lvl").to_numpy().astype(np.int64)]

@@ -71,7 +71,13 @@ e as (select m[1] as a, unnest(m) as b from h)"""
 
 def _components(name: str):
     def run(spark, sf):
-        own, _, _ = sketched(name, spark, sf, 1)
+        try:
+            own, _, _ = sketched(name, spark, sf, 1)
+        except local.TooLarge:  # beyond the driver's bound everything stays in DataFrames
+            edges, vertices, rank, limbs = graph(name, spark, sf)
+            spec = Spec(vertices.count(), rank, 1, limbs=limbs)
+            _, labels = spanning.spanning_forest(spanning.cut_lineage(cells.sketch(edges, spec)), vertices, spec)
+            return labels.groupBy("comp").agg(F.count(F.lit(1)).alias("size")).groupBy("size").agg(F.count(F.lit(1)).alias("components"))
         _, comp, _ = own.spanning()
         sizes = np.unique(np.unique(comp[0], return_counts=True)[1], return_counts=True)
         return frame(spark, [(int(a), int(b)) for a, b in zip(*sizes, strict=True)], "size long, components long")
@@ -189,9 +195,13 @@ def edge_across_cut(spark, sf):
 
 def _degree_floor(name: str, k: int):
     def run(spark, sf):
-        own, edges, _ = sketched(name, spark, sf, k)
-        layers = skeleton.k_skeleton_local(own, list(range(k)))
-        kept = [e for layer in layers for e in layer]
+        try:
+            own, edges, _ = sketched(name, spark, sf, k)
+            kept = [e for layer in skeleton.k_skeleton_local(own, list(range(k))) for e in layer]
+        except local.TooLarge:
+            edges, vertices, rank, limbs = graph(name, spark, sf)
+            spec = Spec(vertices.count(), rank, k, limbs=limbs)
+            kept = listed(skeleton.k_skeleton(spanning.cut_lineage(cells.sketch(edges, spec)), vertices, spec, k))
         degrees = {r["vid"]: r["d"] for r in edges.select(F.explode("members").alias("vid")).groupBy("vid").agg(F.count(F.lit(1)).alias("d")).collect()}
         held: dict[int, int] = {}
         for e in kept:
