@@ -93,16 +93,33 @@ def components(edges: list[tuple], vertices=()) -> dict:
 
 
 def edge_lambda(edges: list[tuple], cap: int | None = None) -> list[int]:
-    """For each hyperedge the least cut that holds it, at most cap: it separates the first member from another."""
-    flow, known, out = Flow(edges), {}, []
-    for e in edges:
-        values = []
-        for t in e[1:]:
-            if (e[0], t) not in known:
-                known[e[0], t] = flow.value(e[0], t, cap)
-            values.append(known[e[0], t])
-        out.append(min(values))
-    return out
+    """For each hyperedge the least cut that holds it, at most cap: it separates the first member from another.
+
+    The values between all pairs come from one cut tree, with a flow for each vertex instead of each hyperedge.
+    """
+    tree = {v: (p, x) for v, p, x in cut_tree(edges, {v for e in edges for v in e}, cap)}
+
+    def up(v) -> list[tuple]:
+        out, least = [(v, None)], None
+        while v in tree:
+            v, x = tree[v]
+            least = x if least is None else min(least, x)
+            out.append((v, least))
+        return out
+
+    paths: dict = {}
+
+    def between(a, b) -> int:
+        for v in (a, b):
+            if v not in paths:
+                paths[v] = up(v)
+        on = dict(paths[a])
+        for v, least in paths[b]:
+            if v in on:
+                return min(x for x in (least, on[v]) if x is not None)
+        raise KeyError(b)
+
+    return [min(between(e[0], t) for t in e[1:]) for e in edges]
 
 
 def edge_lambda_bruteforce(edges: list[tuple]) -> list[int]:
@@ -129,15 +146,18 @@ def min_cut(edges: list[tuple], vertices, cap: int | None = None) -> tuple[int,
     return (best or 0), side
 
 
-def cut_tree(edges: list[tuple], vertices) -> list[tuple]:
-    """A tree (vertex, parent, value): the least value on a path is the least cut between its ends."""
+def cut_tree(edges: list[tuple], vertices, cap: int | None = None) -> list[tuple]:
+    """A tree (vertex, parent, value): the least value on a path is the least cut between its ends, at most cap.
+
+    Where the cap is reached the vertex stays a leaf: no smaller cut separates it from its parent.
+    """
     vertices, flow = sorted(vertices), Flow(edges)
     parent = {v: vertices[0] for v in vertices[1:]}
     out = {}
     for i, v in enumerate(vertices[1:], 1):
-        value, side = flow.cut(v, parent[v])
+        value, side = flow.cut(v, parent[v], cap)
         out[v] = value
-        for w in vertices[i + 1 :]:
+        for w in vertices[i + 1 :] if side is not None else ():
             if w in side and parent[w] == parent[v]:
                 parent[w] = v
     return [(v, parent[v], out[v]) for v in vertices[1:]]

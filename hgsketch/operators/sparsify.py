@@ -101,16 +101,18 @@ def strength_sparsifier(edges: list[tuple], epsilon: float, n: int, constant: fl
     return _sampled(edges, chance, 2, seed, 3)
 
 
+def approx_cut(weighted: list[tuple[tuple, float]], side: set) -> float:
+    """The weight of a cut, answered from a sparsifier."""
+    return sum(w for e, w in weighted if 0 < sum(v in side for v in e) < len(e))
+
+
 def cut_errors(edges: list[tuple], weighted: list[tuple[tuple, float]], sides: list[set]) -> list[float]:
     """For each side with a cut, the relative error of the weighted cut."""
-    def value(es, side):
-        return sum(w for e, w in es if 0 < sum(v in side for v in e) < len(e))
-
     out = []
     for side in sides:
-        true = value([(e, 1.0) for e in edges], side)
+        true = approx_cut([(e, 1.0) for e in edges], side)
         if true:
-            out.append(abs(value(weighted, side) / true - 1))
+            out.append(abs(approx_cut(weighted, side) / true - 1))
     return out
 
 

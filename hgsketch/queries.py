@@ -437,6 +437,37 @@ def removal_nation(spark, sf):
     return vertexconn.disconnects_many(edges, vertices, queries).select(F.col("query_id").alias("removed"), (F.col("components") > before).alias("disconnects"))
 
 
+@query("removal_toxic_w15", f"with recursive {_LINES}, e as (select doc_id, line from l join k using (line)), t as (select doc_id from labels where toxic = 1), g as (select 'd' || doc_id as a, 'l' || line as b from e where doc_id not in (from t)), b as (select a, b from g union select b, a from g), n as (select distinct 'd' || doc_id as v from e where doc_id not in (from t) union select 'l' || line from e), r(v, m) as (select v, v from n union select b.b, r.m from r join b on r.v = b.a where r.m < b.b) select (select count(distinct doc_id) from e where doc_id in (from t)) as removed, true as refused, (select count(distinct m) from (select v, min(m) as m from r group by v)) as components")
+def removal_toxic(spark, sf):
+    """All toxic documents are more than any certificate was made for: it refuses, and the stored graph answers."""
+    edges, vertices, *_ = graph("w15", spark, sf)
+    toxic = W.table(spark, sf, "labels").filter("toxic = 1").select(vertex(F.col("doc_id"), "doc").alias("vid")).join(vertices, "vid", "left_semi").persist()
+    gone = ids(toxic)
+    try:
+        vertexconn.disconnects([], ids(vertices), gone, 3)
+        refused = len(gone) <= 3
+    except ValueError:
+        refused = True
+    left = vertices.join(toxic, "vid", "left_anti")
+    hit = edges.select("members", F.explode("members").alias("vid")).join(toxic, "vid", "left_semi").select("members")
+    kept = edges.join(hit, "members", "left_anti")
+    n = spanning.exact_components(kept, left).select("comp").distinct().count()
+    return frame(spark, [(len(gone), refused, n)], "removed long, refused boolean, components long")
+
+
+@query("removal_hosts_w16", f"with recursive {_HREF}, e as (select distinct host, href from p), h as (select distinct host from e), b as (select 'h' || host as a, 't' || href as b from e union select 't' || href, 'h' || host from e), n as (select distinct a as v from b), r(gone, v) as (select host, (select min(v) from n where v <> 'h' || host) from h union select r.gone, b.b from r join b on r.v = b.a and b.b <> 'h' || r.gone) select gone as host, count(*) < (select count(*) from n) - 1 as disconnects from r group by gone")
+def removal_hosts(spark, sf):
+    """Which hosts hold the link graph together: single removals answered from a certificate for k = 1."""
+    from .model import text_vertex
+
+    edges, vertices, rank, limbs = graph("w16", spark, sf)
+    spec = vertexconn.removal_spec(vertices.count(), 1, rank, factor=0.35, limbs=limbs)
+    certificate = vertexconn.removal_certificate(vertexconn.removal_sketch(edges, spec, 1), vertices, spec)
+    vids = ids(vertices)
+    hosts = W.page_links(spark, sf).select("host", text_vertex(F.col("host"), "page").alias("vid")).distinct().collect()
+    return frame(spark, [(r["host"], vertexconn.disconnects(certificate, vids, [r["vid"]], 1)) for r in hosts], "host string, disconnects boolean")
+
+
 @query("vertex_conn_tester_w06", f"with e as ({_TRADE}), n as (select a as v from e union select b from e) select 4 as k, (select count(*) from e) = (select count(*) * (count(*) - 1) // 2 from n) and (select count(*) from n) > 8 as accepted")
 def vertex_conn_tester(spark, sf):
     """k = 4 and epsilon = 1 on the trade graph, which is complete at scale 0.01."""
@@ -493,6 +524,7 @@ def _sparsifier_ok(name: str, k: int, levels: int, most: float, mean: float, rou
 
 _OK = "select true as edges_ok, true as max_ok, true as mean_ok"
 query("sparsifier_w06_ok", _OK)(_sparsifier_ok("w06", 12, 10, 1.0, 0.2))
+query("sparsifier_w09_ok", _OK)(_sparsifier_ok("w09", 8, 12, 1.5, 0.3, 11))
 query("sparsifier_w13_ok", _OK)(_sparsifier_ok("w13", 16, 14, 1.0, 0.2))
 
 
@@ -574,6 +606,37 @@ def linearity_updates(spark, sf):
     return frame(spark, [(got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty(),)], "same boolean")
 
 
+@query("stream_sketch_w22", "select true as same")
+def stream_sketch(spark, sf):
+    """Micro-batches of the toggle stream: the sum of their cells is the sketch of the net edges."""
+    from .sources.io import shared_folder
+    from .streaming import updates as streaming
+
+    at = shared_folder(spark)
+    changes = W.w22(spark, sf).select("seq", "ts", "members", "sign")
+    changes.repartition(3).write.parquet(f"{at}/in")
+    spec = Spec(300, 2, 1, rounds=1, reps=1)
+    streaming.stream_sketch(streaming.read_updates(spark, f"{at}/in"), spec, f"{at}/out", f"{at}/check").awaitTermination()
+    got, want = streaming.snapshot(spark, f"{at}/out", spec), cells.sketch(net(changes), spec)
+    return frame(spark, [(got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty(),)], "same boolean")
+
+
+@query("failure_rates_w07")
+def failure_rates(spark, sf):
+    """Share of seeds for which the spanning forest is wrong or given up, as repetitions and rounds fall."""
+    own = listed(graph("w07", spark, sf)[0])
+    vids = np.array(sorted({v for e in own for v in e}))
+    want = cuts.components(own)
+
+    def labels(seed, rounds, reps):
+        spec = Spec(len(vids), 2, 1, rounds=rounds, reps=reps, seed=seed)
+        _, comp, _ = local.LocalSketch.of_edges(own, vids, spec).spanning()
+        return {int(v): int(vids[c]) for v, c in zip(vids, comp[0], strict=True)}
+
+    rows = [(rounds, reps, metrics.failure_rate(lambda s, a=rounds, b=reps: labels(s, a, b), want, range(40))) for rounds, reps in ((9, 2), (9, 1), (4, 2), (3, 1))]
+    return frame(spark, rows, "rounds int, reps int, failure_rate double")
+
+
 @query("player_message_stats", f"with e as ({_THIN}) select count(*) as players from (select a from e union select b from e)")
 def player_message_stats(spark, sf):
     edges, vertices, rank, limbs = graph("w07", spark, sf)

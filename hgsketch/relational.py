@@ -178,3 +178,4 @@ op("sample_repeatable", "select o_orderkey from orders where o_orderkey % 10 = 0
 op("size_guard", "select count(*) filter (n < 2) as too_small, count(*) filter (n between 2 and 4) as within, count(*) filter (n > 4) as too_large from (select count(distinct l_suppkey) as n from lineitem group by l_orderkey)")(lambda s, d: T(s, d, "lineitem").groupBy("l_orderkey").agg(F.countDistinct("l_suppkey").alias("n")).agg(F.count_if(C("n") < 2).alias("too_small"), F.count_if(C("n").between(2, 4)).alias("within"), F.count_if(C("n") > 4).alias("too_large")))
 op("string_functions", "select lang, min(lower(left(text, 10))) as first, max(length(trim(text))) as longest from documents group by 1")(lambda s, d: T(s, d, "documents").groupBy("lang").agg(F.min(F.lower(F.substring("text", 1, 10))).alias("first"), F.max(F.length(F.trim("text"))).cast("long").alias("longest")))
 op("minmax_by", "select o_custkey, last(o_orderkey order by o_orderdate, o_orderkey) as latest from orders group by 1")(lambda s, d: T(s, d, "orders").groupBy("o_custkey").agg(F.max_by("o_orderkey", F.struct("o_orderdate", "o_orderkey")).alias("latest")))
+op("stream_static_join", "select c_nationkey as nation, count(*) as n from events join customer on user_id = c_custkey group by 1")(lambda s, d: windows.run_to_memory(windows.event_stream(s, d).join(T(s, d, "customer").select(C("c_custkey").alias("user_id"), "c_nationkey"), "user_id").groupBy(C("c_nationkey").alias("nation")).agg(F.count(F.lit(1)).alias("n"))))
