@@ -29,7 +29,7 @@ WORDS = 5
 #: The link rule: PERCENT of the union at least are shared.
 PERCENT = 80
 #: Counters of the sketch (a power of two), and those sent as one row.
-COUNTERS, BLOCK = 1 << 24, 1 << 18
+COUNTERS, BLOCK = 1 << 23, 1 << 17
 #: A shingle is frequent when its counter is above this and above so many times the mean counter.
 LEAST_FREQUENT, MEANS = 64, 4
 #: A frequent signature's group is dealt to so many parts before its leaders meet.
@@ -345,6 +345,7 @@ def links(docs: DataFrame, limit: int = TASK_SHINGLES) -> DataFrame:
         more = ties(docs, durable(signature_buckets(docs, large, shared, limit)))
         joined = connected(durable(tied.unionByName(more)))
         tied = joined.select(F.col("node").alias("a"), F.col("label").alias("b"))
+    shared.destroy()
 
     # the component's smallest doc_id for each set, then for each row
     least = sets.join(tied.distinct(), sets["digest"] == tied["a"], "left").withColumn("b", F.coalesce("b", "digest"))

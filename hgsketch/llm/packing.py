@@ -32,7 +32,7 @@ OPEN = 64
 #: Partitions whose leftovers are merged together.
 MERGED = 64
 #: Chunks whose ids a worker keeps at most.
-KNOWN = 500_000
+KNOWN = 300_000
 
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 FIELDS = [x.split()[0] for x in PIECE.split(", ")]

@@ -13,6 +13,9 @@ HOT_SHARE = 1024
 #: Rows of (key, a few numbers) that may be broadcast; a larger side is shuffled.
 BROADCAST_ROWS = 500_000
 
+#: Rows that go to a Python worker at once while durable() writes.
+BATCH, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 1000
+
 _local_dir: list[str] = []
 
 
@@ -33,7 +36,12 @@ def durable(df: DataFrame) -> DataFrame:
     """Writes df as Parquet in the shared folder and reads it back: cuts the lineage and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    held = spark.conf.get(BATCH, None)
+    spark.conf.set(BATCH, str(min(int(held or BATCH_ROWS), BATCH_ROWS)))  # for this write only: texts can be long
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(BATCH) if held is None else spark.conf.set(BATCH, held)
     jvm = spark.sparkContext._jvm
     place = jvm.org.apache.hadoop.fs.Path(path)
     place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
