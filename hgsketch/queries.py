@@ -73,10 +73,9 @@ def _components(name: str):
     def run(spark, sf):
         try:
             own, _, _ = sketched(name, spark, sf, 1)
-        except local.TooLarge:  # beyond the driver's bound everything stays in DataFrames
-            edges, vertices, rank, limbs = graph(name, spark, sf)
-            spec = Spec(vertices.count(), rank, 1, limbs=limbs)
-            _, labels = spanning.spanning_forest(spanning.cut_lineage(cells.sketch(edges, spec)), vertices, spec)
+        except local.TooLarge:  # beyond the driver's bound: scans of the stored edges, one label a vertex
+            edges, vertices, *_ = graph(name, spark, sf)
+            _, labels = spanning.spanning_forest_rescan(edges, vertices)
             return labels.groupBy("comp").agg(F.count(F.lit(1)).alias("size")).groupBy("size").agg(F.count(F.lit(1)).alias("components"))
         _, comp, _ = own.spanning()
         sizes = np.unique(np.unique(comp[0], return_counts=True)[1], return_counts=True)
