@@ -3,7 +3,7 @@
 Each partition keeps a fixed number of open windows. A document's full windows are cut off at once; its rest goes whole
 into the open window with the least room that suffices. When none fits, the fullest window is emitted and a new one
 opened. The windows that are open at a partition's end are merged: the leftovers of a bounded number of partitions are
-placed anew, longest first, by the same rule.
+placed anew, longest first, best fit, with as many windows open as were left.
 
 Token ids come from a public tokenizer; its ids for a text are those of the text's chunks one after another, so each
 worker keeps the ids of chunks that it has met, known by a 64-bit hash (the store is emptied when it is full).
@@ -14,6 +14,7 @@ Very long texts are cut into full windows. Empty table: empty result. Other colu
 
 from __future__ import annotations
 
+import bisect
 import zlib
 from collections.abc import Iterator
 
@@ -40,27 +41,26 @@ ARROW = pa.schema([(x, pa.int64()) for x in FIELDS] + [("group", pa.int64())])
 
 
 class Windows:
-    """Open windows of one packer. A window is [room, number, items]; place() and rest() give closed windows."""
+    """Open windows of one packer, by room. A window is [room, number, items]; place() and rest() give closed windows."""
 
     def __init__(self, size: int, most: int) -> None:
         self.size, self.most, self.open, self.made = size, most, [], 0
 
     def place(self, length: int, item) -> list:
-        fits = [w for w in self.open if w[0] >= length]
         closed = []
-        if fits:
-            window = min(fits)
+        at = bisect.bisect_left(self.open, length, key=lambda w: w[0])
+        if at < len(self.open):
+            window = self.open.pop(at)
         else:
             if len(self.open) >= self.most:
-                closed.append(fullest := min(self.open))
-                self.open.remove(fullest)
+                closed.append(self.open.pop(0))
             window = [self.size, self.made, []]
             self.made += 1
-            self.open.append(window)
         window[2].append((self.size - window[0], item))
         window[0] -= length
-        if not window[0]:
-            self.open.remove(window)
+        if window[0]:
+            bisect.insort(self.open, window, key=lambda w: w[:2])
+        else:
             closed.append(window)
         return closed
 
@@ -200,7 +200,7 @@ def packed(docs: DataFrame, path: str, size: int = WINDOW, most: int = OPEN) ->
     schema = PIECE + ", group long"
     placed = durable(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(packer(path, size, most), schema))
     left = placed.filter("group is not null").repartition("group").sortWithinPartitions("group", F.desc("length"), "doc_id", "start", "sequence_id", "offset")
-    merged = left.mapInArrow(merger(size, most, 1 << 30), schema)
+    merged = left.mapInArrow(merger(size, most * MERGED, 1 << 30), schema)
     return placed.filter("group is null").unionByName(merged).drop("group")
 
 

@@ -315,7 +315,7 @@ def test_packing(docs, none, spark):
     rows = packing.packed(docs, packing.tokenizer_path()).collect()
     check_packed(rows, listed(docs), 2048)
     df = spark.createDataFrame([(i, prose(R.randint(1, 90), i)) for i in range(400)], "doc_id long, text string").repartition(5)
-    rows = packing.packed(df, packing.tokenizer_path(), 256, 8).collect()
+    rows = packing.packed(df, packing.tokenizer_path(), 256).collect()
     check_packed(rows, listed(df), 256)
     assert sum(r["length"] for r in rows) / (256 * len({r["sequence_id"] for r in rows})) > 0.93
     assert packing.packed(none, packing.tokenizer_path()).collect() == []
