@@ -33,6 +33,9 @@ DICTIONARY, ADDED = 8192, 3000
 #: Length in bytes of segments (with the space before), and how much more frequent than in ordinary texts.
 SHORT, LONG, RATIO = 5, 14, 8
 TOP = 3
+#: Windows that the ordinary dictionary is trained on, about; bits that remember the surroundings of words.
+TRAIN_WINDOWS = 100_000
+SEEN_BITS = 1 << 26
 
 
 def windows(text: str) -> list[bytes]:
@@ -40,33 +43,53 @@ def windows(text: str) -> list[bytes]:
     return [b" " + b" ".join(words[i : i + WINDOW]) + b" " for i in range(0, max(1, len(words) - WINDOW + STRIDE), STRIDE)] if words else []
 
 
-def _segments(texts: list[str]) -> tuple[Counter, int]:
-    """In how many texts each beginning of a word stands, in surroundings that no text before had (so copies count once)."""
-    found: Counter = Counter()
-    seen: set[tuple[bytes, bytes]] = set()
+def _new_words(texts: list[str]) -> tuple[list[set[bytes]], int]:
+    """Each text's words (between spaces) in surroundings that no text before had, so that copies count once.
+
+    Surroundings are kept as bits by a hash, in a table of fixed size.
+    """
+    seen, out, total = bytearray(SEEN_BITS // 8), [], 0
     for text in texts:
-        words = text.lower().encode("utf-8", "replace").split()
-        new = set(zip([b"", *words], words)) - seen
-        seen |= new
-        spaced = {b" " + word + b" " for _, word in new}
-        found.update({w[:n] for w in spaced for n in range(SHORT, min(len(w), LONG) + 1)})
-    return found, max(1, len(seen))
+        own, before = set(), b""
+        for word in text.lower().encode("utf-8", "replace").split():
+            at = zlib.crc32(before + b" " + word) % SEEN_BITS
+            if not seen[at >> 3] & 1 << (at & 7):
+                seen[at >> 3] |= 1 << (at & 7)
+                own.add(b" " + word + b" ")
+                total += 1
+            before = word
+        out.append(own)
+    return out, max(1, total)
 
 
 def recurring(toxic: list[str], ordinary: list[str]) -> bytes:
-    """Segments that tell toxic texts from ordinary ones, the most frequent last (nearest to the text)."""
-    (a, n_a), (b, n_b) = _segments(toxic), _segments(ordinary)
+    """Segments that tell toxic texts from ordinary ones, the most frequent last (nearest to the text).
+
+    A segment is the beginning of a word; it counts once a text. Longer ones are counted where shorter ones recur.
+    """
+    (mine, n_a), (others, n_b) = _new_words(toxic), _new_words(ordinary)
     least = max(4, 0.006 * len(toxic))
-    good = {s: n for s, n in a.items() if n >= least and n / n_a >= RATIO * (b[s] + 1) / n_b}
+    a: dict[bytes, int] = {}
+    for n in range(SHORT, LONG + 1):
+        found: Counter = Counter()
+        for words in mine:
+            found.update({w[:n] for w in words if len(w) >= n and (n == SHORT or w[: n - 1] in a)})
+        a |= {s: k for s, k in found.items() if k >= least}
+    b: Counter = Counter()
+    for words in others:
+        b.update({w[:n] for w in words if w[:SHORT] in a for n in range(SHORT, min(len(w), LONG) + 1) if w[:n] in a})
+    good = {s: n for s, n in a.items() if n / n_a >= RATIO * (b[s] + 1) / n_b}
     longer = {s[:-1] for s, n in good.items() if n >= 0.8 * good.get(s[:-1], n + 1)}
     kept = [s for s in good if s not in longer]
     return b"".join(sorted(kept, key=lambda s: (good[s], s)))[-ADDED:]
 
 
 def trained(texts: list[str]) -> bytes:
+    """A dictionary from about TRAIN_WINDOWS of the texts' distinct windows, chosen by a hash."""
     import zstandard
 
-    samples = sorted({w for t in texts for w in windows(t)})
+    every = max(1, sum(len(t) for t in texts) // (60 * TRAIN_WINDOWS) * 2)
+    samples = sorted({w for t in texts for w in windows(t) if zlib.crc32(w) % every == 0})
     try:
         return zstandard.train_dictionary(DICTIONARY, samples, k=32, d=6).as_bytes()
     except zstandard.ZstdError:  # too few samples to train on
