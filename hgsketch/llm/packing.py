@@ -33,7 +33,7 @@ OPEN = 64
 #: Partitions whose leftovers are merged together.
 MERGED = 64
 #: Chunks whose ids a worker keeps at most.
-KNOWN = 300_000
+KNOWN = 1_000_000
 
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 FIELDS = [x.split()[0] for x in PIECE.split(", ")]
@@ -91,7 +91,7 @@ class Encoder:
         self.reset()
 
     def reset(self) -> None:
-        self.index = Index(4 * KNOWN)
+        self.index = Index(2 * KNOWN)
         self.starts, self.flat = np.zeros(KNOWN + 1, np.int64), np.zeros(4 * KNOWN, np.uint32)
         self.known, self.fill = 0, 0
 
