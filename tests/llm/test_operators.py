@@ -8,6 +8,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -432,6 +433,41 @@ def test_network_learns():
     assert (net.score(good[240:]) >= net.threshold).mean() >= 0.95 and (net.score(plain[240:]) >= net.threshold).mean() <= 0.1
 
 
+def test_runs_are_scored_whole():
+    """Every run is a candidate, and its score is the highest over all its windows."""
+    texts = ["", "a key abcdefgh and " + "path/" * 30 + "Xq7Zk2Lm9Tp4Rv8Wn3Yb6Hd1Jf5Gs0Qc end", prose(40, 3), "é\0ü KLMNOP"]
+    base, raw, heads, starts, ends, _ = secrets.candidates(texts)
+    doc = np.searchsorted(heads, starts, "right") - 1
+    said = [(d, int(s - heads[d]), int(e - heads[d])) for d, s, e in zip(doc.tolist(), starts, ends, strict=True)]
+    assert said == [(d, *m.span()) for d, t in enumerate(texts) for m in re.finditer(r"[A-Za-z0-9+/_=-]{6,}", t)]
+    net = secrets.Network()
+    want = []
+    for d, s, e in said:
+        at = {s, *range(s, e - secrets.INSIDE, secrets.STEP), max(s, e - secrets.INSIDE)}
+        want.append(max(net.score([secrets.context(texts[d], x, e) for x in sorted(at)])))
+    assert np.allclose(net.score_runs(raw, heads, starts, ends), want, atol=1e-5)
+
+
+def test_secrets_in_tails_and_letters():
+    """A trained network finds keys at the end of a long run, keys without a digit and short keys."""
+    r = random.Random(4)
+    key = lambda n, of: "".join(r.choice(of) for _ in range(n))
+    upper, mixed = "BCDFGHJKLMNPQRSTVWXZ", "BCDFGHJKLMNPQRSTVWXZ0123456789"
+    path = "some/long/path/to/pages/of/words/and/other/words/"
+    keys = [lambda: path + key(24, mixed), lambda: key(20, upper), lambda: key(9, mixed)]
+    texts = [f"{prose(9, i)} {keys[i % 3]()} {prose(9, i + 1)}" for i in range(360)]
+    good = [secrets.context(t, max(m.start(), m.end() - secrets.INSIDE), m.end()) for t in texts for m in [re.search(r"[a-z/]*[A-Z0-9]{9,}", t)]]
+    plain = [secrets.context(t, m.start(), m.end()) for i in range(360) for t in [f"{prose(9, i)} {path}words {prose(9, i)}"] for m in re.finditer(r"[a-z/]{6,}", t)][:700]
+    net = secrets.Network()
+    net.train(good[:300] + plain, np.array([1.0] * 300 + [0.0] * len(plain)))
+    net.threshold = 0.5
+    batch = pa.RecordBatch.from_pydict({"doc_id": pa.array(range(60), pa.int64()), "text": texts[300:]})
+    spans = [x["spans"] for out in secrets.reporter(net)([batch]) for x in out.to_pylist()]
+    ends = [re.search(r"[A-Z0-9]{9,}", t).end() for t in texts[300:]]
+    hit = [any(x.startswith("network:") and x.endswith(f":{e}") for x in s.split(",")) for s, e in zip(spans, ends, strict=True)]
+    assert all(sum(hit[i::3]) >= 18 for i in range(3))
+
+
 # ---- line windows -----------------------------------------------------------------------------------------------------
 
 
