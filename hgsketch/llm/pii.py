@@ -6,8 +6,8 @@ entity. A term's disclosure is that information as a share of the entity's own i
 more the term is generalised where it stands near the entity, at REMOVE or more it is removed. Pairs that are seen in
 fewer than SUPPORT distinct texts are not judged.
 
-Nulls: a null text counts as empty; a null doc_id stays null. Repeated rows each get a row, and count once in a pair's
-support, as do equal texts. Texts are scanned whole. Empty table: empty result. Other columns are ignored.
+Nulls: a null text counts as empty; a null doc_id stays null. Repeated rows each get a row; equal texts count once in
+all counts of the measure. Texts are scanned whole. Empty table: empty result. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -112,36 +112,46 @@ def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _counter(terms: np.ndarray):
-    """Counts, in each partition, the documents that hold each of these sorted terms."""
+    """Sums, in each partition, the shares of the documents that hold each of these sorted terms."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(len(terms), np.int64)
+        total = np.zeros(len(terms))
         for batch in slices(batches):
+            share = batch.column("share").to_numpy()
             hashes, heads = spans(batch.column("text").fill_null(""))
             at = np.minimum(np.searchsorted(terms, hashes), len(terms) - 1)
             hit = np.flatnonzero(terms[at] == hashes)
             doc = np.searchsorted(heads, hit, "right") - 1
             both = np.unique(np.stack([doc, at[hit]]), axis=1) if len(hit) else np.empty((2, 0), np.int64)
-            total += np.bincount(both[1], minlength=len(terms))
+            total += np.bincount(both[1], share[both[0]], minlength=len(terms))
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(terms[some].view(np.int64)), pa.array(total[some])], ["term", "n"])
 
     return count
 
 
+def shared_texts(docs: DataFrame) -> DataFrame:
+    """text, share: one over the number of rows that have this text, so that the shares of equal texts sum to 1."""
+    hashes = docs.select(F.xxhash64("text").alias("copy"))
+    copies = durable(hashes.groupBy("copy").count().filter("count > 1"))
+    rows = docs.select("text", F.xxhash64("text").alias("copy")).join(small(copies), "copy", "left")
+    return rows.select("text", (F.lit(1.0) / F.coalesce("count", F.lit(1))).alias("share"))
+
+
 def term_documents(docs: DataFrame, terms: DataFrame, block: int = TERM_BLOCK) -> DataFrame:
-    """term, n_term: how many of all documents hold each term. One pass for each block of terms; terms is durable."""
+    """term, n_term: how many distinct texts hold each term. One pass for each block of terms; terms is durable."""
     n, out = terms.count(), None
     blocks = -(-n // block) or 1
+    rows = shared_texts(docs) if n else None
     for b in range(blocks):
         mine = terms.filter(F.pmod(F.xxhash64("term"), F.lit(blocks)) == b)
         sought = np.sort(np.array([r[0] for r in mine.collect()], np.int64).view(np.uint64))
         if len(sought):
-            part = docs.select("text").mapInArrow(_counter(sought), "term long, n long")
+            part = rows.mapInArrow(_counter(sought), "term long, n double")
             out = part if out is None else out.unionByName(part)
     if out is None:
         return terms.select("term", F.lit(0).cast("long").alias("n_term"))
-    return out.groupBy("term").agg(F.sum("n").alias("n_term"))
+    return out.groupBy("term").agg(F.round(F.sum("n")).cast("long").alias("n_term"))
 
 
 def protected(found: DataFrame) -> DataFrame:
@@ -155,7 +165,7 @@ def protected(found: DataFrame) -> DataFrame:
 def disclosures(docs: DataFrame, found: DataFrame, support: int = SUPPORT, least: float = GENERALISE) -> DataFrame:
     """entity, term, disclosure: the pairs at or above the limit. found is durable."""
     near = protected(found)
-    total = found.count()
+    total = found.select("text_hash").distinct().count()
     pairs = durable(near.filter("term is not null").groupBy("entity", "term").agg(F.countDistinct("text_hash").alias("n_both")).filter(F.col("n_both") >= support))
     entities = near.groupBy("entity").agg(F.countDistinct("text_hash").alias("n_entity"))
     counts = term_documents(docs, durable(pairs.select("term").distinct()))

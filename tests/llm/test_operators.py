@@ -228,6 +228,18 @@ def test_disclosing_terms(spark):
     assert counted == {term("director"): 306, term("salmon"): 6}
 
 
+def test_copies_count_once_in_all_counts(spark):
+    """Many copies of one text do not hide that a term stands by an address only."""
+    rows = [(i, f"{prose(12, i)} salmon jane@corp.example {prose(12, i + 50)}") for i in range(3)]
+    rows += [(1000 + i, rows[0][1]) for i in range(300)] + [(5000 + i, f"{prose(10, i + 200)} director") for i in range(200)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    risky = {(r["entity"], r["term"]): r["disclosure"] for r in pii.disclosures(df, pii.found_in(df)).collect()}
+    term = lambda w: int(words.word_hash([w]).view(np.int64)[0])
+    assert abs(risky["email:jane@corp.example", term("salmon")] - 1) < 1e-9
+    counted = pii.term_documents(df, pii.durable(spark.createDataFrame([(term("salmon"),), (term("director"),)], "term long"))).collect()
+    assert {r["term"]: r["n_term"] for r in counted} == {term("salmon"): 3, term("director"): 200}
+
+
 def test_sanitised_keeps_rows(docs, none):
     out = pii.sanitised(docs)
     assert out.columns == docs.columns and out.count() == docs.count()
