@@ -73,7 +73,8 @@ class Encoder:
     """Ids of texts, by chunks: runs of one class of ASCII characters, or with others or apostrophes in them.
 
     The tokenizer splits a text at white space and between letters, digits and other characters, and its results for
-    such pieces do not depend on what stands around them. The strings of special tokens count as ordinary text.
+    such pieces do not depend on what stands around them. The string of an added token is a chunk of its own, wherever it
+    stands: the tokenizer takes these strings out of a text before all else.
     """
 
     CLASS = np.full(256, 4, np.uint8)
@@ -87,7 +88,7 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.added = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.reset()
 
     def reset(self) -> None:
@@ -108,6 +109,18 @@ class Encoder:
         self.known += len(ids)
         self.index.add(hashes, rows)
 
+    def added_tokens(self, data: np.ndarray, offsets: np.ndarray) -> list[tuple[int, int]]:
+        """Start and end of each added token's string, leftmost first, within one text."""
+        raw, found = data.tobytes(), []
+        for token in self.added:
+            at = raw.find(token)
+            while at >= 0:
+                inside = np.searchsorted(offsets, at, "right") == np.searchsorted(offsets, at + len(token), "left")
+                if inside:
+                    found.append((at, at + len(token)))
+                at = raw.find(token, at + (len(token) if inside else 1))
+        return sorted(found)
+
     def encode(self, texts: pa.Array) -> Iterator[np.ndarray]:
         for begin in range(0, len(texts), 256):
             data, offsets = buffer(texts.slice(begin, 256))
@@ -117,6 +130,10 @@ class Encoder:
             first[1:] &= (before == 0) | ((before != after) & (before != 4) & (after != 4)) | ((before == 2) & (after == 2))
             heads = offsets[:-1][offsets[:-1] < len(data)]
             first[heads] = kind[heads] != 0
+            for a, b in self.added_tokens(data, offsets):
+                first[a], first[a + 1 : b] = True, False
+                if b < len(data):
+                    first[b] = kind[b] != 0
             last = kind != 0
             last[:-1] &= (after == 0) | first[1:]
             starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
