@@ -3,10 +3,11 @@
 A sample of keys is drawn in which a row's chance is in proportion to its size; the weighted quantiles of the sample
 are the boundaries of many small key ranges. The exact bytes and rows of every range are then counted, an overfull
 range (one hot key, say) is subdivided by a second key, and consecutive ranges fill the shards up to equal bytes.
-The key is a hash of the text, so equal texts lie side by side, in one shard unless their range is overfull.
+The key is a hash of the text, so equal texts lie side by side, in one shard unless their range is overfull; rows of a
+range that was subdivided are marked (split). The second key holds the row's place, so that equal rows can be parted too.
 
 Nulls: a null text has one byte and the checksum of an empty text; a null doc_id is an id like any other. Repeated rows
-are rows of their own. Empty table: empty result. Other columns are ignored.
+are rows of their own and may lie in different shards. Empty table: empty result. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,14 +28,14 @@ LOOKUP_BITS = 12
 
 
 def sized(docs: DataFrame) -> DataFrame:
-    text = F.coalesce(F.col("text"), F.lit(""))
+    text, place = F.coalesce(F.col("text"), F.lit("")), F.monotonically_increasing_id()
     return docs.select(
         "doc_id",
         (F.octet_length(text) + F.lit(1)).cast("long").alias("size"),
         F.crc32(text.cast("binary")).alias("text_crc32"),
         F.xxhash64(text).alias("key"),
-        F.xxhash64(F.lit(1), "doc_id", text).alias("second"),
-        F.monotonically_increasing_id().alias("place"),
+        F.xxhash64(F.lit(1), "doc_id", text, place).alias("second"),
+        place.alias("place"),
     )
 
 
@@ -69,7 +70,7 @@ def with_range(rows: DataFrame, starts: list[int]) -> DataFrame:
 
 
 def shard_by_bytes(docs: DataFrame, shards: int, ranges: int = RANGES, samples: int = SAMPLES) -> DataFrame:
-    """doc_id, size, text_crc32, place, shard, slot for each row of docs."""
+    """doc_id, size, text_crc32, place, shard, slot, split for each row of docs."""
     spark = docs.sparkSession
     rows = durable(sized(docs))
     total = rows.agg(F.sum("size")).first()[0] or 0
@@ -90,10 +91,10 @@ def shard_by_bytes(docs: DataFrame, shards: int, ranges: int = RANGES, samples:
     placed = spark.createDataFrame(placed, "range int, part int, shard int, base long")
     order = Window.partitionBy("range", "part").orderBy("key", "doc_id", "place")
     rows = ranged.withColumn("nth", F.row_number().over(order)).join(F.broadcast(placed), ["range", "part"])
-    return rows.select("doc_id", "size", "text_crc32", "place", "shard", (F.col("base") + F.col("nth") - 1).alias("slot"))
+    return rows.select("doc_id", "size", "text_crc32", "place", "shard", (F.col("base") + F.col("nth") - 1).alias("slot"), F.col("parts").isNotNull().alias("split"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     rows = shard_by_bytes(docs, 8)
-    return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+    return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "split")

@@ -301,7 +301,6 @@ def check_packed(rows, docs, size):
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(packing.tokenizer_path())
-    tokenizer.encode_special_tokens = True
     pieces, windows = collections.defaultdict(list), collections.defaultdict(list)
     for r in rows:
         pieces[r["doc_id"]].append(r)
@@ -335,12 +334,17 @@ def test_packing(docs, none, spark):
 
 
 def test_encoder_small_store(monkeypatch):
-    import pyarrow as pa
+    """Ids as the tokenizer's plain call gives them, with strings of special tokens too."""
+    from tokenizers import Tokenizer
 
     monkeypatch.setattr(packing, "KNOWN", 50)
     texts = [t or "" for t in odd_texts() if t is None or len(t) < 5000] + ["<|endoftext|> a<|b", "\x1c\x00a\x0bb", "a é. ÀÉ ñ—x"]
-    own = packing.Encoder(packing.tokenizer_path())
-    want = [x.ids for x in own.tokenizer.encode_batch(texts, add_special_tokens=False)]
+    texts += ["hello <|endoftext|> world", "a<|startoftext|><|endoftext|><|endoftext|>b", "é<|endoftext|>é's 1<|startoftext|>2", "<|ENDOFTEXT|> <|endof", "text|> x", "<|startoftext|>"]
+    r = random.Random(3)
+    bits = ["<|endoftext|>", "<|startoftext|>", "<|", "|>", "endoftext", "é", "it's", " ", "\n", "12", "A", "!", "日"]
+    texts += ["".join(r.choice(bits) for _ in range(12)) for _ in range(400)]
+    own, plain = packing.Encoder(packing.tokenizer_path()), Tokenizer.from_file(packing.tokenizer_path())
+    want = [x.ids for x in plain.encode_batch(texts, add_special_tokens=False)]
     assert [x[:-1].tolist() for x in own.encode(pa.array(texts))] == want
 
 
@@ -405,6 +409,23 @@ def test_sharding(docs, none, spark):
     for r in got:
         where[texts[r["doc_id"]]].add(r["shard"])
     assert sum(len(s) > 1 for t, s in where.items() if not t.startswith("the same")) <= 8
+    assert all(r["split"] for r in got if len(where[texts[r["doc_id"]]]) > 1 and texts[r["doc_id"]].startswith("the same"))
+
+
+def test_sharding_of_equal_rows(spark):
+    """Rows that agree in all columns are parted like others."""
+    rows = [(7, "one row that repeats " * 20)] * 2000 + [(i, prose(60, i)) for i in range(1000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = sharding.shard_by_bytes(df, 8).collect()
+    load, slots = collections.Counter(), collections.defaultdict(list)
+    for r in got:
+        load[r["shard"]] += r["size"]
+        slots[r["shard"]].append(r["slot"])
+    assert len(load) == 8 and max(load.values()) < 1.05 * min(load.values())
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+
+
+def test_sharding_empty(none):
     assert sharding.shard_by_bytes(none, 8).collect() == []
 
 
