@@ -4,8 +4,9 @@ A document's set holds the hashes of its distinct five-word shingles. Shingles a
 documents, rare ones first. A prefix of the set in this order is signed: a rare shingle signs alone, frequent ones in
 pairs within hash cells, and the prefix is extended until the signatures would outnumber those that a partner may lack;
 so two sets that link share one. Sharing gives candidates, star by star; candidates that hang together are verified
-exactly together. Equal sets are joined as one. What is too large to be verified at once is split by signature, and a
-signature's own group by pairs of blocks, so nothing is left out.
+exactly together. Equal sets are joined as one. Of what is too large to be verified at once, blocks are verified first,
+each together with one set of the whole (a pivot): sets that hang together with the pivot need no comparison among
+themselves. The others are compared by signature, and a signature's own group by pairs of blocks, so nothing is left out.
 
 Nulls: a null text has an empty set, which links with nothing; a null doc_id links with nothing and is its own null
 component. Repeated rows and equal texts are linked if they have words; a row's set is that of its own text.
@@ -22,20 +23,23 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .scratch import durable, join_hot, release, small
+from .scratch import durable, join_hot, plain, release, small
 from .words import U, chained, mix, slices, spans
 
 WORDS = 5
 #: The link rule: PERCENT of the union at least are shared.
 PERCENT = 80
-#: Counters of the sketch (a power of two), and those sent as one row.
-COUNTERS, BLOCK = 1 << 23, 1 << 17
+#: The sketch has a counter for about so many bytes of text: a power of two of counters, within these bounds (four bytes
+#: each in a worker that counts, one in a worker that reads them). BLOCK counters are sent as one row.
+TEXT_BYTES, LEAST_COUNTERS, MOST_COUNTERS, BLOCK = 48, 1 << 17, 1 << 26, 1 << 17
 #: A shingle is frequent when its counter is above this and above so many times the mean counter.
 LEAST_FREQUENT, MEANS = 64, 4
 #: A frequent signature's group is dealt to so many parts before its leaders meet.
 PARTS = 32
 #: Shingles that one verification task holds at once.
-TASK_SHINGLES = 4_000_000
+TASK_SHINGLES = 1_000_000
+#: Nodes whose edges a task reduces to a forest at once.
+FOREST_NODES = 2_000_000
 
 
 def shingle_sets(texts: pa.Array) -> Iterator[np.ndarray]:
@@ -55,25 +59,42 @@ def digest(found: np.ndarray) -> bytes:
     return hashlib.blake2b(found.tobytes(), digest_size=16).digest()
 
 
-SUMMARY = "doc_id long, n long, digest binary, block int, counts binary"
+def node(key: bytes) -> int:
+    """The number by which candidates know a set: a part of its digest. Two sets of one number are only verified together."""
+    return int.from_bytes(key[:8], "little", signed=True)
 
 
-def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def counters(docs: DataFrame) -> int:
+    """How many counters the sketch of these texts has."""
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    return min(MOST_COUNTERS, max(LEAST_COUNTERS, 1 << (size // TEXT_BYTES).bit_length()))
+
+
+SUMMARY = "doc_id long, n long, digest binary, node long, block int, counts binary"
+
+
+def summariser(size: int):
     """A row for each document, and at the end the partition's counters in blocks."""
     names = [x.split()[0] for x in SUMMARY.split(", ")]
-    types = [pa.int64(), pa.int64(), pa.binary(), pa.int32(), pa.binary()]
-    total = np.zeros(COUNTERS, np.uint32)
-    for batch in slices(batches):
-        sets = list(shingle_sets(batch.column("text")))
-        for found in sets:
-            np.add.at(total, (found & U(COUNTERS - 1)).astype(np.int64), np.uint32(1))
-        none = [None] * len(sets)
-        columns = [batch.column("doc_id"), pa.array(map(len, sets), pa.int64()), pa.array([digest(s) for s in sets], pa.binary()), pa.array(none, pa.int32()), pa.array(none, pa.binary())]
-        yield pa.RecordBatch.from_arrays(columns, names)
-    blocks = [b for b in range(COUNTERS // BLOCK) if total[b * BLOCK : (b + 1) * BLOCK].any()]
-    packed = [pa.compress(total[b * BLOCK : (b + 1) * BLOCK].tobytes(), "zstd", asbytes=True) for b in blocks]
-    none = [None] * len(blocks)
-    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip((none, none, none, blocks, packed), types, strict=True)], names)
+    types = [pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int32(), pa.binary()]
+
+    def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(size, np.uint32)
+        for batch in slices(batches):
+            lengths, digests = [], []
+            for found in shingle_sets(batch.column("text")):
+                np.add.at(total, (found & U(size - 1)).astype(np.int64), np.uint32(1))
+                lengths.append(len(found))
+                digests.append(digest(found))
+            none = [None] * len(lengths)
+            columns = [batch.column("doc_id"), lengths, digests, [node(d) for d in digests], none, none]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) if isinstance(c, list) else c for c, t in zip(columns, types, strict=True)], names)
+        blocks = [b for b in range(size // BLOCK) if total[b * BLOCK : (b + 1) * BLOCK].any()]
+        packed = [pa.compress(total[b * BLOCK : (b + 1) * BLOCK].tobytes(), "zstd", asbytes=True) for b in blocks]
+        none = [None] * len(blocks)
+        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip((none, none, none, none, blocks, packed), types, strict=True)], names)
+
+    return summarise
 
 
 def _level(counts) -> np.ndarray:
@@ -90,21 +111,21 @@ def _add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(sums, pa.int32()), pa.array([_level(s).tobytes() for s in sums.values()], pa.binary())], ["block", "counts"])
 
 
-def levels(summary: DataFrame) -> tuple[np.ndarray, int]:
+def levels(summary: DataFrame, size: int) -> tuple[np.ndarray, int]:
     """The sketch on a logarithmic scale, a byte a counter, and the highest level that is rare."""
-    scale = np.zeros(COUNTERS, np.uint8)
+    scale = np.zeros(size, np.uint8)
     total = summary.agg(F.sum("n")).first()[0] or 0
     blocks = summary.filter("block is not null").select("block", "counts").repartition("block").mapInArrow(_add, "block int, counts binary")
-    for block, counts in blocks.collect():  # COUNTERS bytes
+    for block, counts in blocks.toLocalIterator():  # size bytes in all
         scale[block * BLOCK : (block + 1) * BLOCK] = np.frombuffer(bytes(counts), np.uint8)
-    return scale, int(_level(max(LEAST_FREQUENT, MEANS * total / COUNTERS)))
+    return scale, int(_level(max(LEAST_FREQUENT, MEANS * total / size)))
 
 
 def signatures(found: np.ndarray, scale: np.ndarray, rare: int) -> tuple[np.ndarray, np.ndarray]:
     """The signatures of rare shingles, and those of pairs of frequent ones."""
     n = len(found)
     lacking = n - -(-n * PERCENT // 100)  # shingles of the set that a partner may lack
-    level = scale[(found & U(COUNTERS - 1)).astype(np.int64)]
+    level = scale[(found & U(len(scale) - 1)).astype(np.int64)]
     is_rare = level <= rare
     order = np.argsort((level.astype(np.uint64) << U(56)) | (found >> U(8)), kind="stable")
     n_rare = int(is_rare.sum())
@@ -128,17 +149,17 @@ def signatures(found: np.ndarray, scale: np.ndarray, rare: int) -> tuple[np.ndar
     return alone, np.concatenate(pairs) if pairs else alone[:0]
 
 
-SIGNED = "sig long, part int, n long, doc_id long"
+SIGNED = "sig long, part int, n long, node long"
 
 
 def signer(shared):
-    """Signatures of each document; of equal sets in a partition the first one's only. Part 0 is for rare shingles."""
+    """Signatures of each set; of equal sets in a partition the first one's only. Part 0 is for rare shingles."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scale, rare = shared.value
         seen: set[bytes] = set()
         for batch in slices(batches):
-            sigs, parts, sizes, docs = [], [], [], []
+            sigs, parts, sizes, nodes = [], [], [], []
             for doc, found in zip(batch.column("doc_id").to_pylist(), shingle_sets(batch.column("text")), strict=True):
                 if len(found) and doc is not None and (key := digest(found)) not in seen:
                     seen.add(key)
@@ -147,9 +168,9 @@ def signer(shared):
                     parts += [np.zeros(len(alone), np.int32), np.full(len(pairs), 1 + key[0] % PARTS, np.int32)]
                     n = len(alone) + len(pairs)
                     sizes.append(np.full(n, len(found)))
-                    docs.append(np.full(n, doc, np.int64))
+                    nodes.append(np.full(n, node(key), np.int64))
             if sigs:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in ([s.view(np.int64) for s in sigs], parts, sizes, docs)], ["sig", "part", "n", "doc_id"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in ([s.view(np.int64) for s in sigs], parts, sizes, nodes)], ["sig", "part", "n", "node"])
 
     return sign
 
@@ -205,23 +226,59 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield _star(pair[:, 0], pair[:, 1], np.empty((0, 4), np.int64))
 
 
+def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Edges (a, b) of a partition to edges (node, root) that connect the same nodes: fewer than there are nodes."""
+    parent: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while (up := parent.setdefault(x, x)) != x:
+            parent[x] = parent[up]
+            x = up
+        return x
+
+    def rest() -> pa.RecordBatch:
+        found = [(x, r) for x in list(parent) if (r := find(x)) != x]
+        parent.clear()
+        return pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], pa.int64()) for i in (0, 1)], ["a", "b"])
+
+    for batch in batches:
+        for x, y in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), strict=True):
+            x, y = find(x), find(y)
+            if x != y:
+                parent[max(x, y)] = min(x, y)
+        if len(parent) > FOREST_NODES:
+            yield rest()
+    yield rest()
+
+
 def connected(edges: DataFrame) -> DataFrame:
-    """node, label of the nodes of durable edges (a, b): the label is the component's smallest node."""
-    both = durable(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))))
-    labels = durable(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("label")))
-    while True:
-        near = both.join(labels, both["b"] == labels["node"]).groupBy("a").agg(F.min("label").alias("near"))
-        step = labels.join(near, labels["node"] == near["a"]).select("node", "label", F.least("label", "near").alias("mid"))
-        of = labels.select(F.col("node").alias("_node"), F.col("label").alias("_label"))
-        jumped = step.join(of, F.col("mid") == F.col("_node")).select("node", F.col("_label").alias("new"), F.col("label").alias("old"))
-        after = durable(jumped)
-        done = after.filter("new <> old").isEmpty()
-        release(labels)
-        labels = after.select("node", F.col("new").alias("label"))
-        labels._scratch_path = after._scratch_path
-        if done:
-            release(both)
-            return labels
+    """node, label of the nodes of edges (a, b), a <> b: nodes of one component have the same label, one of them.
+
+    Each round points every node to its smallest neighbour, if that is smaller, and on from there; the edges are then
+    carried over to the nodes pointed at. At least half of the nodes go in a round, so the edges of all rounds together
+    are a few times the first ones.
+    """
+    left, steps = durable(edges.select("a", "b").distinct()), []
+    while not left.isEmpty():
+        both = left.unionByName(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        near = durable(both.groupBy("a").agg(F.min("b").alias("b")).select(F.col("a").alias("node"), F.least("a", "b").alias("up")))
+        to = near.select(F.col("node").alias("up"), F.col("up").alias("top"))
+        step = durable(near.join(to, "up").select("node", "top"))
+        release(near)
+        steps.append(step)
+        x, y = step.select(F.col("node").alias("a"), F.col("top").alias("x")), step.select(F.col("node").alias("b"), F.col("top").alias("y"))
+        after = durable(left.join(x, "a").join(y, "b").filter("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct())
+        release(left)
+        left = after
+    if not steps:
+        return left.select(F.col("a").alias("node"), F.col("b").alias("label"))
+    labels = steps.pop().select("node", F.col("top").alias("label"))
+    while steps:  # from the last round back to the first
+        step = steps.pop()
+        last = labels.select(F.col("node").alias("top"), "label")
+        labels = durable(step.join(last, "top", "left").select("node", F.coalesce("label", "top").alias("label")))
+        release(step)
+    return labels
 
 
 def verified(sets: list[np.ndarray]) -> np.ndarray:
@@ -297,12 +354,13 @@ def ties(docs: DataFrame, chosen: DataFrame) -> DataFrame:
 def signature_buckets(docs: DataFrame, members: DataFrame, shared, limit: int) -> DataFrame:
     """doc_id, digest, bucket (array) for sets that are too many to verify at once: their signature groups.
 
-    Equal groups are taken once; a group above the limit is split into blocks, of which each two are a bucket.
+    members: doc_id, digest, node, n, open. Groups without an open set, and those that equal another one, are left out.
+    A group above the limit is split into blocks, of which each two are a bucket.
     """
-    mine = docs.select("doc_id", "text").join(small(members), "doc_id", "left_semi")
-    signed = mine.mapInArrow(signer(shared), SIGNED).select("sig", "doc_id").distinct().join(members, "doc_id")
+    mine = docs.select("doc_id", "text").join(small(members.select("doc_id")), "doc_id", "left_semi")
+    signed = mine.mapInArrow(signer(shared), SIGNED).select("sig", "node").distinct().join(members, "node")
     order = F.xxhash64("digest")
-    groups = signed.groupBy("sig").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("total"), F.sum(order.cast("decimal(38,0)")).alias("s1"), F.bit_xor(F.xxhash64(order)).alias("s2")).filter("m > 1")
+    groups = signed.groupBy("sig").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("total"), F.sum(order.cast("decimal(38,0)")).alias("s1"), F.bit_xor(F.xxhash64(order)).alias("s2"), F.max("open").alias("open")).filter("m > 1 and open")
     groups = groups.groupBy("m", "total", "s1", "s2").agg(F.min("sig").alias("sig")).select("sig", F.ceil(F.lit(2) * F.col("total") / limit).alias("blocks"))
     signed = signed.join(groups, "sig").withColumn("blocks", F.when(F.col("blocks") <= 2, 1).otherwise(F.col("blocks")))
     block = F.pmod(F.xxhash64(F.lit(3), "digest"), F.col("blocks"))
@@ -312,39 +370,59 @@ def signature_buckets(docs: DataFrame, members: DataFrame, shared, limit: int) -
     return signed.groupBy("doc_id", "digest").agg(F.collect_set("bucket").alias("bucket"))
 
 
+def large_ties(docs: DataFrame, large: DataFrame, shared, limit: int) -> DataFrame:
+    """Edges (a, b) of digests for candidates that are too many to verify at once. large: durable label, doc_id, digest, node, n, total.
+
+    Blocks of a component are verified, each with the component's pivot. What hangs together with the pivot is settled;
+    pairs with a set that does not are compared by signature.
+    """
+    pivots = durable(large.groupBy("label").agg(F.min(F.struct(F.xxhash64("digest"), "digest"))["digest"].alias("pivot")))
+    blocks = F.ceil(F.lit(2) * F.col("total") / limit)
+    name = lambda i: F.unhex(F.sha2(F.concat_ws(":", "label", i), 256))
+    dealt = large.join(pivots, "label").withColumn("blocks", blocks)
+    own = F.array(F.pmod(F.xxhash64(F.lit(5), "digest"), F.col("blocks")))
+    at = F.when(F.col("digest") == F.col("pivot"), F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).otherwise(own)
+    first = ties(docs, durable(dealt.select("doc_id", "digest", F.transform(at, name).alias("bucket"))))
+    joined = connected(first.filter("a <> b")).withColumnRenamed("label", "part")
+    parts = durable(large.join(joined, large["digest"] == joined["node"], "left").select("label", "doc_id", "digest", large["node"], "n", F.coalesce("part", "digest").alias("part")))
+    settled = parts.join(pivots, (parts["label"] == pivots["label"]) & (parts["digest"] == pivots["pivot"])).select(pivots["label"], "part", F.lit(True).alias("done"))
+    members = durable(parts.join(settled, ["label", "part"], "left").select("label", "doc_id", "digest", "node", "n", F.col("done").isNull().alias("open")))
+    loose = members.filter("open").select("label").distinct()
+    some = durable(members.join(loose, "label", "left_semi").drop("label"))
+    if some.isEmpty():
+        return first
+    return first.unionByName(ties(docs, durable(signature_buckets(docs, some, shared, limit))))
+
+
 def links(docs: DataFrame, limit: int = TASK_SHINGLES) -> DataFrame:
     """doc_id, n_shingles, component_id for each row of docs."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    summary = durable(docs.mapInArrow(summarise, SUMMARY))
-    shared = spark.sparkContext.broadcast(levels(summary))
+    size = counters(docs)
+    summary = durable(docs.mapInArrow(summariser(size), SUMMARY))
+    shared = spark.sparkContext.broadcast(levels(summary, size))
     rows = summary.filter("block is null").select("doc_id", "n", "digest")
     total = rows.count()
-    whole = rows.filter("n > 0 and doc_id is not null")
-    sets = durable(whole.groupBy("digest").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("copies"), F.max("n").alias("n")))
+    whole = summary.filter("block is null and n > 0 and doc_id is not null")
+    sets = durable(whole.groupBy("digest", "node").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("copies"), F.max("n").alias("n")))
 
     signed = docs.mapInArrow(signer(shared), SIGNED)
-    star = durable(signed.repartition("sig", "part").sortWithinPartitions("sig", "part", "n").mapInArrow(stars, STAR).dropDuplicates(["a", "b", "sig", "low", "high"]))
-    met = star.filter("sig is not null").select("a", "sig", "low", "high").repartition("sig").sortWithinPartitions("sig", "low").mapInArrow(meet, STAR)
-    pairs = durable(star.filter("b is not null").select("a", "b").unionByName(met.select("a", "b")).distinct())
+    star = durable(signed.repartition("sig", "part").sortWithinPartitions("sig", "part", "n").mapInArrow(stars, STAR))
+    met = star.filter("sig is not null").select("a", "sig", "low", "high").distinct().repartition("sig").sortWithinPartitions("sig", "low").mapInArrow(meet, STAR)
+    pairs = star.filter("b is not null").select("a", "b").unionByName(met.select("a", "b"))
+    labels = connected(pairs.mapInArrow(forest, "a long, b long"))
     release(star)
 
     # candidates, by digest: documents of equal sets are one
-    named = durable(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct().join(whole, "doc_id").groupBy("doc_id", "digest").agg(F.max("n").alias("n")))
-    left, right = named.select(F.col("doc_id").alias("a"), F.col("digest").alias("da")), named.select(F.col("doc_id").alias("b"), F.col("digest").alias("db"))
-    edges = durable(pairs.join(left, "a").join(right, "b").filter("da <> db").select(F.col("da").alias("a"), F.col("db").alias("b")).distinct())
-    release(pairs)
-    labels = connected(edges)
-    known = named.groupBy("digest").agg(F.min("doc_id").alias("doc_id"), F.max("n").alias("n")).join(labels, F.col("digest") == F.col("node")).drop("node")
-    known = durable(known)
-    sizes = durable(known.groupBy("label").agg(F.sum("n").alias("total")))
-    chosen = durable(known.join(sizes.filter(F.col("total") <= limit), "label").select("doc_id", "digest", F.array("label").alias("bucket")))
-    tied = ties(docs, chosen)
-    large = durable(known.join(sizes.filter(F.col("total") > limit), "label").select("doc_id", "digest", "n"))
+    known = durable(sets.join(labels, "node").select("label", F.col("least").alias("doc_id"), "digest", "node", "n"))
+    sizes = durable(known.groupBy("label").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("m")).filter("m > 1"))
+    known = known.join(sizes.select("label", "total"), "label")
+    named = F.unhex(F.sha2(F.col("label").cast("string"), 256))
+    tied = ties(docs, durable(known.filter(F.col("total") <= limit).select("doc_id", "digest", F.array(named).alias("bucket"))))
+    large = durable(known.filter(F.col("total") > limit))
     if not large.isEmpty():
-        more = ties(docs, durable(signature_buckets(docs, large, shared, limit)))
-        joined = connected(durable(tied.unionByName(more)))
-        tied = joined.select(F.col("node").alias("a"), F.col("label").alias("b"))
+        joined = connected(large_ties(docs, large, shared, limit).filter("a <> b"))
+        tied = durable(tied.unionByName(joined.select(F.col("node").alias("a"), F.col("label").alias("b"))))
     shared.destroy()
 
     # the component's smallest doc_id for each set, then for each row
@@ -360,7 +438,7 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of docs whose doc_id is the smallest of their component, with all their columns."""
     rows = links(docs)
     gone = durable(rows.filter("component_id <> doc_id").select("doc_id").distinct())
-    return docs.join(small(gone), "doc_id", "left_anti").select(*docs.columns)
+    return docs.join(small(gone), "doc_id", "left_anti").select(*plain(docs.columns))
 
 
 def query(spark, sf_dir: str) -> DataFrame:

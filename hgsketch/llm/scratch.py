@@ -58,6 +58,11 @@ def release(*frames: DataFrame) -> None:
         place.getFileSystem(sc._jsc.hadoopConfiguration()).delete(place, True)
 
 
+def plain(names: list[str]) -> list:
+    """Columns by their whole names, which may hold dots or backticks."""
+    return [F.col(f"`{c.replace('`', '``')}`") for c in names]
+
+
 def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """df with a broadcast hint if it has at most so many rows (df must be a durable table), else df for a shuffle join."""
     return F.broadcast(df) if df.count() <= rows else df

@@ -153,7 +153,7 @@ def test_jaccard_empty_and_one_of_each(docs, none):
 def test_prefix_signatures_share(monkeypatch):
     """Any two sets that link share a signature, whatever the frequencies."""
     r = np.random.default_rng(3)
-    scale = r.integers(0, 60, jaccard.COUNTERS).astype(np.uint8)
+    scale = r.integers(0, 60, 1 << 20).astype(np.uint8)
     for n in (2, 5, 9, 40, 333, 1500):
         for rare in (0, 20, 59):
             a = np.unique(r.integers(1, 1 << 62, n).astype(np.uint64))
