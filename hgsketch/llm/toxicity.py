@@ -1,12 +1,15 @@
 """Toxicity by compression distance: two zstandard dictionaries, compared window by window.
 
-The ordinary dictionary is trained on windows of ordinary labelled texts. The toxic one holds the same and, nearest to
-the text, the segments that recur in toxic labelled texts in different surroundings and hardly in ordinary ones. A
-window's distance is the number of bytes that the toxic dictionary saves over the ordinary one. The greatest distances
-of a document and its number of windows give its score by a calibrated logistic rule; 0.5 is the threshold.
+zstandard trains one dictionary on windows of ordinary labelled texts and one on toxic windows. Only a few words of a
+toxic text are toxic, so the toxic windows to train on are found first: words of toxic texts, in surroundings of their
+own, that begin like words which recur in toxic texts and hardly in ordinary ones. Both dictionaries are used on top of
+the language's common stock, the ordinary one, which the toxic one has before it. A window's distance is the number of
+bytes that the toxic dictionary saves. The greatest distances of a document and its number of windows give its score by
+a calibrated logistic rule; 0.5 is the threshold.
 
-Labels are learnt from at most TOXIC and ORDINARY rows (the first by a hash of doc_id), from at most CHARS characters
-of each; a quarter of them is held back for the calibration, weighted by the counts over all labels.
+Labels are learnt from at most TOXIC and ORDINARY labelled rows (the first by a hash of doc_id; of rows that repeat a
+doc_id one), and of each label from no more rows than have BYTES of text together. Their texts are read whole. A quarter
+of the rows is held back for the calibration, weighted by the counts over all labels.
 
 Nulls: a null text counts as empty; an empty text is scored like one without distances; a null doc_id stays null and is
 held out of nothing. Repeated rows each get a row. Every text is scored whole. Empty table: empty result; without both
@@ -17,19 +20,22 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .scratch import durable
 from .words import slices
 
-TOXIC, ORDINARY, CHARS = 2000, 5000, 20_000
+TOXIC, ORDINARY, BYTES = 2000, 5000, 48_000_000
 WINDOW, STRIDE = 6, 3
-#: Bytes of the ordinary dictionary, and of what the toxic one adds.
-DICTIONARY, ADDED = 8192, 3000
+#: Bytes of the ordinary dictionary, and the length of the parts that it is put together from.
+DICTIONARY, PART = 8192, 32
+#: The toxic dictionary is trained twice, with longer and shorter parts; the last so many bytes of each training count.
+TRAINED, ADDED, ADDED_PARTS = 2048, 1100, (32, 16)
 #: Length in bytes of segments (with the space before), and how much more frequent than in ordinary texts.
 SHORT, LONG, RATIO = 5, 14, 8
 TOP = 3
@@ -43,12 +49,12 @@ def windows(text: str) -> list[bytes]:
     return [b" " + b" ".join(words[i : i + WINDOW]) + b" " for i in range(0, max(1, len(words) - WINDOW + STRIDE), STRIDE)] if words else []
 
 
-def _new_words(texts: list[str]) -> tuple[list[set[bytes]], int]:
+def _new_words(texts: Iterable[str]) -> Iterator[set[bytes]]:
     """Each text's words (between spaces) in surroundings that no text before had, so that copies count once.
 
     Surroundings are kept as bits by a hash, in a table of fixed size.
     """
-    seen, out, total = bytearray(SEEN_BITS // 8), [], 0
+    seen = bytearray(SEEN_BITS // 8)
     for text in texts:
         own, before = set(), b""
         for word in text.lower().encode("utf-8", "replace").split():
@@ -56,18 +62,17 @@ def _new_words(texts: list[str]) -> tuple[list[set[bytes]], int]:
             if not seen[at >> 3] & 1 << (at & 7):
                 seen[at >> 3] |= 1 << (at & 7)
                 own.add(b" " + word + b" ")
-                total += 1
             before = word
-        out.append(own)
-    return out, max(1, total)
+        yield own
 
 
-def recurring(toxic: list[str], ordinary: list[str]) -> bytes:
-    """Segments that tell toxic texts from ordinary ones, the most frequent last (nearest to the text).
+def toxic_windows(toxic: list[str], ordinary: list[str]) -> list[bytes]:
+    """One-word windows of toxic texts whose beginning recurs in toxic texts and is RATIO times rarer in ordinary ones.
 
-    A segment is the beginning of a word; it counts once a text. Longer ones are counted where shorter ones recur.
+    A beginning counts once a text. Longer ones are counted where shorter ones recur.
     """
-    (mine, n_a), (others, n_b) = _new_words(toxic), _new_words(ordinary)
+    mine = list(_new_words(toxic))
+    n_a, n_b = max(1, sum(map(len, mine))), 1
     least = max(4, 0.006 * len(toxic))
     a: dict[bytes, int] = {}
     for n in range(SHORT, LONG + 1):
@@ -76,24 +81,34 @@ def recurring(toxic: list[str], ordinary: list[str]) -> bytes:
             found.update({w[:n] for w in words if len(w) >= n and (n == SHORT or w[: n - 1] in a)})
         a |= {s: k for s, k in found.items() if k >= least}
     b: Counter = Counter()
-    for words in others:
+    for words in _new_words(ordinary):
+        n_b += len(words)
         b.update({w[:n] for w in words if w[:SHORT] in a for n in range(SHORT, min(len(w), LONG) + 1) if w[:n] in a})
-    good = {s: n for s, n in a.items() if n / n_a >= RATIO * (b[s] + 1) / n_b}
-    longer = {s[:-1] for s, n in good.items() if n >= 0.8 * good.get(s[:-1], n + 1)}
-    kept = [s for s in good if s not in longer]
-    return b"".join(sorted(kept, key=lambda s: (good[s], s)))[-ADDED:]
+    good = {s for s, n in a.items() if n / n_a >= RATIO * (b[s] + 1) / n_b}
+    return [w for words in mine for w in sorted(words) if any(w[:n] in good for n in range(SHORT, LONG + 1))]
 
 
-def trained(texts: list[str]) -> bytes:
-    """A dictionary from about TRAIN_WINDOWS of the texts' distinct windows, chosen by a hash."""
+def trained(samples: list[bytes], size: int, part: int) -> bytes:
+    """A dictionary that zstandard trains on samples; of too few to train on, the samples themselves."""
     import zstandard
 
-    every = max(1, sum(len(t) for t in texts) // (60 * TRAIN_WINDOWS) * 2)
-    samples = sorted({w for t in texts for w in windows(t) if zlib.crc32(w) % every == 0})
     try:
-        return zstandard.train_dictionary(DICTIONARY, samples, k=32, d=6).as_bytes()
-    except zstandard.ZstdError:  # too few samples to train on
-        return b"".join(samples)[-DICTIONARY:]
+        return zstandard.train_dictionary(size, samples, k=part, d=6).as_bytes()
+    except (zstandard.ZstdError, ValueError):
+        return b"".join(sorted(set(samples)))[-size:]
+
+
+def ordinary_windows(texts: list[str]) -> list[bytes]:
+    """About TRAIN_WINDOWS of the texts' distinct windows, chosen by a hash."""
+    every = max(1, sum(len(t) for t in texts) // (60 * TRAIN_WINDOWS) * 2)
+    return sorted({w for t in texts for w in windows(t) if zlib.crc32(w) % every == 0})
+
+
+def dictionaries(toxic: list[str], ordinary: list[str]) -> tuple[bytes, bytes]:
+    """The toxic and the ordinary dictionary. Without toxic windows the toxic one is empty."""
+    found = toxic_windows(toxic, ordinary)
+    toxic_ = b"".join(trained(found, TRAINED, part)[-ADDED:] for part in ADDED_PARTS) if found else b""
+    return toxic_, trained(ordinary_windows(ordinary), DICTIONARY, PART)
 
 
 class Model:
@@ -156,7 +171,11 @@ def fitted(docs: DataFrame, labels: DataFrame) -> Model:
         return Model()
     parts = [labels.filter(F.col("toxic") == k).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n) for k, n in ((1, TOXIC), (0, ORDINARY))]
     picked = F.broadcast(parts[0].unionByName(parts[1]))  # TOXIC + ORDINARY rows at most
-    rows = docs.select("doc_id", F.substring(F.coalesce("text", F.lit("")), 1, CHARS).alias("text")).join(picked, "doc_id").collect()
+    found = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(picked, "doc_id")
+    found = durable(found.groupBy("doc_id", "toxic").agg(F.min("text").alias("text")))
+    room = Window.partitionBy("toxic").orderBy(F.xxhash64("doc_id"), "doc_id").rowsBetween(Window.unboundedPreceding, 0)
+    sizes = found.select("doc_id", "toxic", F.sum(F.octet_length("text")).over(room).alias("upto")).filter(F.col("upto") <= BYTES)
+    rows = found.join(F.broadcast(sizes.select("doc_id", "toxic")), ["doc_id", "toxic"]).collect()
     return learnt(sorted((r["doc_id"], r["toxic"], r["text"]) for r in rows), counts)
 
 
@@ -168,12 +187,11 @@ def learnt(rows: list[tuple[int, int, str]], counts: dict[int, int]) -> Model:
     y = np.array([k for _, k in kept], float)
     if not texts[0] or not texts[1] or not 0 < y.sum() < len(y):
         return Model()
-    model = Model(recurring(texts[1], texts[0]), trained(texts[0]))
+    model = Model(*dictionaries(texts[1], texts[0]))
     share = {k: counts[k] / max(1, (y == k).sum()) for k in (0, 1)}
     model.fit(np.array([model.features(t) for t, _ in kept]), y, np.array([share[k] for k in y]))
     # the rule is calibrated on texts that the dictionaries had not seen; then the dictionaries see all
-    all_ = {k: [t for _, y_, t in rows if y_ == k] for k in (0, 1)}
-    whole = Model(recurring(all_[1], all_[0]), trained(all_[0]))
+    whole = Model(*dictionaries(*([t for _, y_, t in rows if y_ == k] for k in (1, 0))))
     whole.weights = model.weights
     return whole
 

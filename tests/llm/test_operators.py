@@ -258,6 +258,41 @@ def test_toxicity_held_out(spark):
     assert hit / sum(r["toxic"] for r in back) > 0.55 and hit / sum(r["predicted"] for r in back) > 0.8
 
 
+def test_toxicity_distances():
+    """Features and score by definition: the lengths of each window under either dictionary, from compressors of its own."""
+    import zstandard
+
+    slurs = ["grobble", "snarkwit", "fumblewretch"]
+    r = random.Random(6)
+    rows = [(i, int(i % 3 == 0), prose(150, 700 + i)) for i in range(400)]
+    rows = [(i, y, changed(changed(t, 40, r.choice(slurs)), 90, r.choice(slurs)) if y else t) for i, y, t in rows]
+    model = toxicity.learnt(rows[:300], {0: 200, 1: 100})
+    assert model.toxic.startswith(model.ordinary) and any(w.encode() in model.toxic for w in slurs) and not any(w.encode() in model.ordinary for w in slurs)
+    params = {"write_content_size": False, "write_dict_id": False, "write_checksum": False, "format": zstandard.FORMAT_ZSTD1_MAGICLESS}
+
+    def length(content, window):
+        own = zstandard.ZstdCompressionParameters.from_level(3, source_size=64, dict_size=len(content), **params)
+        return len(zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT), compression_params=own).compress(window))
+
+    for text in ("", "one", "a b c d e f g", rows[300][2], rows[301][2] + " É grobble"):
+        words_ = text.lower().encode().split()
+        found = [b" " + b" ".join(words_[i : i + 6]) + b" " for i in range(0, len(words_), 3) if i == 0 or i + 3 < len(words_)]
+        saved = sorted((length(model.ordinary, w) - length(model.toxic, w) for w in found), reverse=True)[:3]
+        want = [*saved, *[0] * (3 - len(saved)), np.log1p(len(found))]
+        assert np.allclose(model.features(text), want)
+        assert abs(model.score(text) - 1 / (1 + np.exp(-(np.array(want) @ model.weights[:4] + model.weights[4])))) < 1e-9
+    hit = [model.score(t) >= 0.5 for _, _, t in rows[300:]]
+    assert np.mean([h == y for h, (_, y, _) in zip(hit, rows[300:], strict=True)]) > 0.95
+
+
+def test_toxicity_learns_from_late_passages(spark):
+    """What stands far back in a long text is learnt too; rows are bounded, texts are not."""
+    rows = [(i, f"{prose(4000, 3000 + i)} grobble snarkwit grobble" if i % 2 else prose(4000, 3000 + i)) for i in range(120)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(120)], "doc_id long, toxic int")
+    model = toxicity.fitted(spark.createDataFrame([*rows, rows[1], rows[1]], "doc_id long, text string"), labels)
+    assert b"grobb" in model.toxic and b"grobb" not in model.ordinary
+
+
 def test_toxicity_odd(docs, none, spark):
     labels = spark.createDataFrame([(i, 1, i % 2) for i in range(20)], "doc_id long, quality int, toxic int")
     model = toxicity.fitted(docs, labels)
