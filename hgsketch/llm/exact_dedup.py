@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .scratch import durable, join_hot, small
+from .scratch import durable, join_hot, plain, small
 
 SPACE = r"[\x20\x09-\x0D]+"
 #: A round merges two to this power runs at once, that is, so many binomial rounds.
@@ -80,7 +80,7 @@ def drop_copies(docs: DataFrame) -> DataFrame:
         order = Window.partitionBy("doc_id", "__digest").orderBy(F.length("text").desc_nulls_last())
         once = marked.join(small(again), matches(again), "left_semi").withColumn("__nth", F.row_number().over(order))
         stay = stay.unionByName(once.filter("__nth = 1").drop("__nth"))
-    return stay.select(*[F.col(f"`{c}`") for c in names])
+    return stay.select(*plain(names))
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .scratch import durable, join_hot
+from .scratch import durable, join_hot, mapped, plain
 from .words import LINE_END, chained, slices, spans
 
 LINES = 3
@@ -54,15 +54,15 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     """docs with the repeated lines taken out of text; all other columns as they are."""
     names = docs.columns
     source = durable(docs.withColumn("__place", F.monotonically_increasing_id()))
-    found = repeated_lines(source.select(F.col("__place").alias("doc_id"), "text")).select(F.col("doc_id").alias("__place"), "removed")
-    rows = source.join(found.filter(F.size("removed") > 0), "__place", "left")
-    return rows.select(*[F.col(f"`{c}`") for c in names], "removed").mapInArrow(_cut, docs.schema)
+    found = repeated_lines(source.select(F.col("__place").alias("doc_id"), "text")).select(F.col("doc_id").alias("__place"), F.col("removed").alias("__removed"))
+    rows = source.join(found.filter(F.size("__removed") > 0), "__place", "left")
+    return mapped(rows.select(*plain(names), "__removed"), _cut, 1)
 
 
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         out = []
-        for text, removed in zip(batch.column("text").to_pylist(), batch.column("removed").to_pylist(), strict=True):
+        for text, removed in zip(batch.column("text").to_pylist(), batch.column(batch.num_columns - 1).to_pylist(), strict=True):
             if removed:
                 gone, number, kept = set(removed), -1, []
                 for line in text.split("\n"):
@@ -72,7 +72,7 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 text = "\n".join(kept)
             out.append(text)
         i = batch.schema.get_field_index("text")
-        yield batch.set_column(i, "text", pa.array(out, batch.schema.field("text").type)).drop_columns(["removed"])
+        yield batch.set_column(i, "text", pa.array(out, batch.schema.field("text").type)).select(range(batch.num_columns - 1))
 
 
 SQL = r"""

@@ -7,6 +7,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
 #: A key is hot when it holds more than one in this many of all rows; so there are fewer hot keys than this.
 HOT_SHARE = 1024
@@ -63,6 +64,18 @@ def plain(names: list[str]) -> list:
     return [F.col(f"`{c.replace('`', '``')}`") for c in names]
 
 
+def mapped(df: DataFrame, work, added: int = 0) -> DataFrame:
+    """df.mapInArrow(work), where work gives df's columns less the last ones that were added.
+
+    The columns may have any names, also such as mapInArrow does not take: but for text they go by number.
+    """
+    own = df.schema.fields[: len(df.columns) - added]
+    safe = [f.name if f.name == "text" else f"_{i}" for i, f in enumerate(own)]
+    schema = StructType([StructField(c, f.dataType, f.nullable) for c, f in zip(safe, own, strict=True)])
+    numbered = df.toDF(*safe, *[f"_added{i}" for i in range(added)])
+    return numbered.mapInArrow(work, schema).toDF(*[f.name for f in own])
+
+
 def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """df with a broadcast hint if it has at most so many rows (df must be a durable table), else df for a shuffle join."""
     return F.broadcast(df) if df.count() <= rows else df

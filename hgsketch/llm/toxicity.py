@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .scratch import durable
+from .scratch import durable, mapped
 from .words import slices
 
 TOXIC, ORDINARY, BYTES = 2000, 5000, 48_000_000
@@ -214,7 +214,7 @@ def without_toxic(docs: DataFrame, model: Model) -> DataFrame:
         for batch in slices(batches):
             yield batch.filter(pa.array([model.score(t) < 0.5 for t in batch.column("text").to_pylist()], pa.bool_()))
 
-    return docs.mapInArrow(keep, docs.schema)
+    return mapped(docs, keep)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

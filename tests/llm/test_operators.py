@@ -240,6 +240,60 @@ def test_copies_count_once_in_all_counts(spark):
     assert {r["term"]: r["n_term"] for r in counted} == {term("salmon"): 3, term("director"): 200}
 
 
+def test_terms_anywhere_in_a_text(spark):
+    """A disclosing term that stands far from the address goes too; a text without the address keeps it."""
+    rows = [(i, f"salmon {prose(60, i)} jane@corp.example {prose(40, i + 50)}") for i in range(5)] + [(50, f"{prose(9, 3)} salmon {prose(9, 4)}")]
+    rows += [(100 + i, prose(30, i + 200)) for i in range(300)]
+    out = dict(listed(pii.sanitised(spark.createDataFrame(rows, "doc_id long, text string"))))
+    assert all("salmon" not in out[i] and "jane" not in out[i] for i in range(5)) and "salmon" in out[50] and out[100] == rows[6][1]
+
+
+def test_disclosures_by_definition(spark):
+    """All pairs of entity and term, by counting over distinct texts."""
+    r = random.Random(12)
+    rows = []
+    for i in range(160):
+        text = prose(r.randint(3, 25), 4000 + i)
+        for _ in range(r.choice([0, 0, 1, 2])):
+            text += " " + r.choice(["a@b.co", "x@y.org", "10.0.0.1", "10.0.0.2", "+49 (30) 1234567"]) + " " + prose(r.randint(1, 5), 9000 + i)
+        rows += [(len(rows), text)] * r.choice([1, 1, 3])
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    texts = sorted({t for _, t in rows})
+    held, has, both = collections.Counter(), collections.Counter(), collections.Counter()
+    for t in texts:
+        base = brute_pii(t)
+        entities = {f"{k}:{t[s:e].lower()}" for k, s, e in base} | {k for k, _, _ in base}
+        has.update({m[0].lower() for m in re.finditer(r"[^\x20\x09-\x0D]+", t)})
+        free = {m[0].lower() for m in re.finditer(r"[^\x20\x09-\x0D]+", t) if not any(m.start() < e and s < m.end() for _, s, e in base)}
+        held.update(entities)
+        both.update((e, w) for e in entities for w in free)
+    n, want = len(texts), {}
+    for (e, w), k in both.items():
+        if k >= 3 and held[e] < n:
+            d = min(1.0, np.log(k * n / (held[e] * has[w])) / np.log(n / held[e]))
+            if d >= 0.2:
+                want[e, w] = d
+    found = pii.found_in(df)
+    got = {(r["entity"], r["term"]): r["disclosure"] for r in pii.disclosures(df, found, 3, 0.2).collect()}
+    by_hash = {int(words.spans(pa.array([w]))[0].view(np.int64)[0]): w for w in has}
+    got = {(e, by_hash[t]): d for (e, t), d in got.items()}
+    assert got.keys() == want.keys() and len(want) > 20 and all(abs(got[k] - want[k]) < 1e-9 for k in want)
+
+
+def test_stages_with_clashing_names(spark):
+    """Columns of any name come through every stage unchanged."""
+    names = ["doc_id", "text", "kind", "start", "end", "terms", "a.b", "removed", "digest", "label", "n", "kept", "score", "count", "bucket", "place", "tick`s"]
+    base = prose(30, 1)
+    texts = [base, base, changed(base, 3), base + " mail a@b.co now", None, "x\ny\nz\nx\ny\nz"]
+    df = spark.createDataFrame([(i, t, *[f"{c}{i}" for c in names[2:]]) for i, t in enumerate(texts)], ", ".join(f"`{c.replace('`', '``')}` {'long' if c == 'doc_id' else 'string'}" for c in names))
+    model = toxicity.Model()
+    for stage in (pii.sanitised, exact_dedup.drop_copies, jaccard.one_of_each, line_dedup.without_repeats, lambda d: toxicity.without_toxic(d, model)):
+        out = stage(df)
+        assert out.columns == names
+        rows = [tuple(r) for r in out.collect()]
+        assert rows and all(list(r[2:]) == [f"{c}{r[0]}" for c in names[2:]] for r in rows)
+
+
 def test_sanitised_keeps_rows(docs, none):
     out = pii.sanitised(docs)
     assert out.columns == docs.columns and out.count() == docs.count()
