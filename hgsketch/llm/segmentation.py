@@ -7,9 +7,9 @@ continue it. Going down from it, one continuation keeps that value and the other
 Gumbel variables; they wait in the frontier. The first SAMPLES segmentations that come out are a sample without
 replacement, in order; the next value is the threshold of the inclusion scores.
 
-Pieces never cross the beginning of a word, so the lattices of words are built once in each worker and shared. Partial
-segmentations whose log-probability is below CUT are left out of the frontier while others are above: they would win
-with a chance below exp(CUT / 2). Runs without a space that are longer than RUN bytes are cut there.
+Pieces never cross the beginning of a word, so the lattices of words are built once in each worker and shared. The
+continuations that leave a path after its log-probability has fallen by CUT wait in the frontier as one: the largest of
+them is a truncated Gumbel variable of their summed probability. They are drawn one by one when that one is the largest.
 
 Nulls: a null text counts as empty and has one empty segmentation; a null doc_id has a seed of its own. Repeated rows get
 the same samples. A text with fewer segmentations than asked for gives them all. Empty table: empty result. Other columns
@@ -30,10 +30,11 @@ from .words import U, Index, Runs, hash_runs, held, mix, slices
 
 SAMPLES = 2
 OFFSET = 10.0
+#: The fall of the log-probability after which continuations wait as one.
 CUT = -40.0
-RUN = 1024
-#: Words whose lattices a worker keeps, and bytes of text that are worked on at once.
-KNOWN, STEP = 800_000, 2_000_000
+#: Words whose lattices a worker keeps, the nodes that these have at most before it drops them, and bytes of text that
+#: are worked on at once.
+KNOWN, NODES, STEP = 800_000, 16_000_000, 2_000_000
 SPACE = "▁".encode()
 
 
@@ -168,7 +169,8 @@ class Lattices:
             new, at = np.unique(hashes[missing], return_index=True)
             if not len(new):
                 break
-            if again or self.words + len(new) <= KNOWN:
+            at_most = self.nodes + int((ends - starts)[missing[at]].sum())
+            if again or (self.words + len(new) <= KNOWN and at_most <= NODES):
                 if self.words + len(new) > len(self.root) - 1:
                     self.root = np.concatenate([self.root, np.zeros(len(new), np.int64)])
                 at = np.sort(missing[at])
@@ -181,12 +183,12 @@ class Lattices:
 
 
 def uniform(seed: np.ndarray, salt: int) -> np.ndarray:
-    """Numbers between 0 and 1, without 0 and 1, by seed."""
+    """Numbers between 0 and 1, without 0 and 1, by seed and salt."""
     return ((mix(seed + U(salt * 0x9E3779B97F4A7C15 & (1 << 64) - 1)) >> U(12)).astype(np.float64) + 0.5) * 2.0**-52
 
 
 def words_of(data: np.ndarray, heads: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and ends of the words of texts that begin at heads: at spaces after others, at line ends, at RUN bytes."""
+    """Starts and ends of the words of texts that begin at heads: at spaces after others and at line ends."""
     space = np.zeros(len(data), bool)
     if len(data) > 2:
         space[:-2] = (data[:-2] == SPACE[0]) & (data[1:-1] == SPACE[1]) & (data[2:] == SPACE[2])
@@ -197,18 +199,7 @@ def words_of(data: np.ndarray, heads: np.ndarray) -> tuple[np.ndarray, np.ndarra
     first[1:] |= line[:-1]
     first[heads] = True
     starts = np.flatnonzero(first)
-    ends = np.append(starts[1:], len(data))
-    long = np.flatnonzero(ends - starts > RUN)
-    if len(long):
-        more = [starts]
-        for i in long:
-            cut = np.arange(starts[i] + RUN, ends[i], RUN)
-            while ((data[cut] & 0xC0) == 0x80).any():
-                cut = np.where((data[cut] & 0xC0) == 0x80, cut - 1, cut)
-            more.append(cut)
-        starts = np.unique(np.concatenate(more))
-        ends = np.append(starts[1:], len(data))
-    return starts, ends
+    return starts, np.append(starts[1:], len(data))
 
 
 class Sampler:
@@ -219,13 +210,13 @@ class Sampler:
 
     def dive(self, node: np.ndarray, seed: np.ndarray, salt: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """From each node to its word's end: the edges taken and their first nodes, word after word, and their number for each."""
-        lat = self.lattices
+        lat, own = self.lattices, mix(seed ^ U(salt * 0xC2B2AE3D27D4EB4F & (1 << 64) - 1))
         counts = np.zeros(len(node), np.int64)
         open_ = np.flatnonzero(lat.first[node] < lat.first[node + 1])
         at, taken, t = node[open_], [], 0
         while len(open_):
             edge = lat.first[at].astype(np.int64)
-            u = uniform(seed[open_], salt * 4099 + t).astype(np.float32)
+            u = uniform(own[open_], t).astype(np.float32)
             more = np.flatnonzero(u > lat.upto[edge])
             while len(more):
                 edge[more] += 1
@@ -245,10 +236,14 @@ class Sampler:
     def frontier(self, edges: np.ndarray, nodes: np.ndarray, upto: np.ndarray, start: float, value: float, seed: np.ndarray, salt: int):
         """The siblings of a dive's edges: perturbed values, log-probabilities, steps, edges and their first nodes.
 
-        upto: the log-probability before each edge.
+        upto: the log-probability before each edge, and that of the whole path. The siblings behind the cut are one entry
+        of edge -1, whose log-probability is that of all that goes through the cut's node but the path itself.
         """
-        lat = self.lattices
+        lat, upto, total = self.lattices, upto[:-1], upto[-1]
         n = int(np.searchsorted(-upto, -(start + CUT), "right")) if len(upto) else 0
+        if n < len(upto) and total - upto[n] > -0.1:  # hardly anything is behind the cut: its sum would be inexact
+            n = len(upto)
+        behind = float(upto[n] + np.log1p(-np.exp(total - upto[n]))) if n < len(upto) else None
         mine = edges[:n]
         node = nodes[:n]
         a, b = lat.first[node].astype(np.int64), lat.first[node + 1].astype(np.int64)
@@ -258,9 +253,28 @@ class Sampler:
         step = np.repeat(np.arange(n), sizes)
         other = all_ != mine[step]
         all_, step = all_[other], step[other]
-        log = upto[:n][step] + lat.log[all_]
+        log, first = upto[:n][step] + lat.log[all_], node[step]
+        if behind is not None:
+            log, step, all_, first = np.append(log, behind), np.append(step, n), np.append(all_, -1), np.append(first, -1)
         noise = -np.log(uniform(seed + mix(np.arange(1, len(all_) + 1, dtype=np.uint64)), salt))
-        return -np.logaddexp(-value, -log + np.log(noise)), log, step, all_, node[step]
+        return -np.logaddexp(-value, -log + np.log(noise)), log, step, all_, first
+
+    def behind(self, edges: np.ndarray, nodes: np.ndarray, upto: np.ndarray, n: int, value: float, seed: np.ndarray, salt: int):
+        """The siblings from step n on, of which the largest has the given value; as frontier() gives them."""
+        lat, node = self.lattices, nodes[n:]
+        a, b = lat.first[node].astype(np.int64), lat.first[node + 1].astype(np.int64)
+        sizes = b - a
+        stops = np.cumsum(sizes)
+        all_ = np.arange(stops[-1]) + np.repeat(a - stops + sizes, sizes)
+        step = np.repeat(np.arange(len(node)), sizes)
+        other = all_ != edges[n:][step]
+        all_, step = all_[other], step[other]
+        log = upto[n:-1][step] + lat.log[all_]
+        noise = np.log(-np.log(uniform(seed + mix(np.arange(1, len(all_) + 1, dtype=np.uint64)), salt)))
+        largest = int(np.argmax(log - np.log(-np.log(uniform(seed + mix(np.arange(1, len(all_) + 1, dtype=np.uint64)), salt + 1)))))
+        values = -np.logaddexp(-value, -log + noise)
+        values[largest] = value
+        return values, log, step + n, all_, node[step]
 
     def sample(self, texts: list[bytes], seeds: np.ndarray) -> Iterator[list[tuple[np.ndarray, float, float]]]:
         """For each text: its segmentations as (ids, log-probability, log of the inclusion score)."""
@@ -299,15 +313,20 @@ class Sampler:
                 path = np.concatenate([s["prefix"], mine])
                 words = np.repeat(np.arange(s["word"], s["word"] + n), counts[p : p + n])
                 total = float(sums[-1]) if len(sums) else s["log"]
+                upto = np.append(s["log"], sums)
                 s["found"].append((lat.ids[path].astype(np.int32), total))
-                before = np.append(s["log"], sums[:-1]) if len(sums) else sums
-                s["open"].append((*self.frontier(mine, nodes[a:b], before, s["log"], s["value"], seeds[i : i + 1], 100 + round_), path, len(s["prefix"]), words))
+                s["open"].append([*self.frontier(mine, nodes[a:b], upto, s["log"], s["value"], seeds[i : i + 1], 100 + 3 * round_), path, len(s["prefix"]), words, (mine, nodes[a:b], upto)])
                 best = max(((float(f[0].max()), j) for j, f in enumerate(s["open"]) if len(f[0])), default=None)
                 s["next"] = best[0] if best else -np.inf
-                if best is None or round_ + 1 == self.samples:
+                if best is None or best[0] == -np.inf or round_ + 1 == self.samples:
                     continue
-                values, logs, steps, siblings, from_nodes, path, done, words = s["open"][best[1]]
+                values, logs, steps, siblings, from_nodes, path, done, words, whole = s["open"][best[1]]
                 k = int(values.argmax())
+                if siblings[k] < 0:  # all those behind the cut
+                    more = self.behind(*whole, int(steps[k]), float(values[k]), seeds[i : i + 1], 101 + 3 * round_)
+                    parts_ = [np.concatenate([np.delete(x, k), y]) for x, y in zip((values, logs, steps, siblings, from_nodes), more, strict=True)]
+                    s["open"][best[1]][:5] = values, logs, steps, siblings, from_nodes = parts_
+                    k = int(values.argmax())
                 edge, step = siblings[k], int(steps[k])
                 s |= {"value": float(values[k]), "log": float(logs[k]), "prefix": np.append(path[: done + step], edge), "word": int(words[step])}
                 s["node"] = int(from_nodes[k]) + int(lat.step[edge])

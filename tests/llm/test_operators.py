@@ -646,17 +646,44 @@ def test_gumbel_top_k():
     top = max(w for _, w in every)
     total = top + np.log(sum(np.exp(w - top) for _, w in every))
     exact = {ids: w - total for ids, w in every}
-    n, first, both = 4000, collections.Counter(), 0
+    n, first, second, estimates = 4000, collections.Counter(), collections.Counter(), []
     for found in sampler.sample([text] * n, words.mix(np.arange(n, dtype=np.uint64))):
         ids = [tuple(f[0].tolist()) for f in found]
         assert len(set(ids)) == 3
         for i, (_, log, score) in zip(ids, found, strict=True):
             assert abs(exact[i] - log) < 1e-3 and score <= 1e-9
         first[ids[0]] += 1
-        both += 1
-    for ids, log in sorted(exact.items(), key=lambda x: -x[1])[:4]:
-        p = np.exp(log)
+        second[ids[1]] += 1
+        estimates.append(sum(np.exp(log - score) for _, log, score in found))
+    chance = {ids: np.exp(log) for ids, log in exact.items()}
+    for ids in sorted(chance, key=lambda x: -chance[x])[:6]:
+        p = chance[ids]
         assert abs(first[ids] / n - p) < 4 * np.sqrt(p * (1 - p) / n) + 1e-3
+        q = sum(x * p / (1 - x) for other, x in chance.items() if other != ids)  # second, after any other
+        assert abs(second[ids] / n - q) < 4 * np.sqrt(q * (1 - q) / n) + 1e-3
+    # probabilities over inclusion scores sum to 1 on average
+    assert abs(np.mean(estimates) - 1) < 4 * np.std(estimates) / np.sqrt(n)
+
+
+@pytest.mark.parametrize("cut", [-0.01, -3.0])
+def test_gumbel_behind_the_cut(monkeypatch, cut):
+    """Continuations that wait as one come out with the same chances, and none is lost."""
+    monkeypatch.setattr(segmentation, "CUT", cut)
+    test_gumbel_top_k()
+    sampler = segmentation.Sampler(segmentation.vocabulary_path(), 200)
+    every = segmentations(sampler.vocabulary, segmentation.SPACE + b"cats")
+    found = next(sampler.sample([b"cats"], words.mix(np.arange(1, dtype=np.uint64))))
+    assert sorted(tuple(f[0].tolist()) for f in found) == sorted(ids for ids, _ in every)
+
+
+def test_runs_without_spaces_are_whole():
+    """A long run is one word, however long; its pieces spell it."""
+    sampler = segmentation.Sampler(segmentation.vocabulary_path(), 2)
+    text = ("abcdefghij" * 700 + "é" * 50).encode()
+    starts, _ = segmentation.words_of(np.frombuffer(segmentation.SPACE + text, np.uint8), np.zeros(1, np.int64))
+    assert starts.tolist() == [0]
+    found = next(sampler.sample([text], words.mix(np.arange(1, dtype=np.uint64))))
+    assert len(found) == 2 and all(sampler.vocabulary.decode(ids) == text for ids, _, _ in found)
 
 
 def test_segmentation_round_trip(docs, none):
