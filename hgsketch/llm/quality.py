@@ -1,8 +1,9 @@
 """Quality rules: base counts, and the divergence of a document from its language, in DataFrame operations only.
 
-For each document, the histogram of character classes and that of the language's common words are compared with the
-language's references, which are the same histograms summed over all documents of that language. The measure is the
-Jensen-Shannon distance (base 2, so 0 to 1). A histogram with too few entries is not judged (minimum-length guards).
+For each document, the histogram of character classes and that of the language's common words, with one bin for all other
+words, are compared with the language's references, which are the same histograms summed over all documents of that
+language. The measure is the Jensen-Shannon distance (base 2, so 0 to 1). A text with too few characters or words is not
+judged by them (minimum-length guards).
 
 Nulls: a null text has no words and fails the word count; a null or unknown lang is compared with the pooled reference
 of all such documents by character classes, and not by words. Empty texts have counts 0. Repeated rows each get a row.
@@ -32,7 +33,7 @@ MIN_WORDS = 50
 #: Guards and limits of the two comparisons.
 MIN_CHARS, MAX_CHAR_DISTANCE = 200, 0.17
 FIRST_CHAR_DISTANCE = 0.2
-MIN_COMMON, MAX_WORD_DISTANCE = 30, 0.75
+MIN_JUDGED, MAX_WORD_DISTANCE = 50, 0.35
 
 
 def _times(array, value):
@@ -79,12 +80,13 @@ def features(docs: DataFrame) -> DataFrame:
     picked = F.lit(None).cast("array<long>")
     for k, ws in COMMON.items():
         picked = F.when(F.col("lang") == k, listed(ws)).otherwise(picked)
+    picked = F.concat(picked, F.array(F.col("n_words") - _sum(picked)))
     return d.select("doc_id", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", F.coalesce(_sum(steps), F.lit(0)).cast("long").alias("n_repeat_words"), "chars", picked.alias("counts"))
 
 
 def references(rows: DataFrame) -> DataFrame:
     """One row per known language, and one of null lang, with the summed histograms over all documents."""
-    n_chars, n_words = len(CLASSES) + 1, len(next(iter(COMMON.values())))
+    n_chars, n_words = len(CLASSES) + 1, len(next(iter(COMMON.values()))) + 1
     sums = [F.sum(F.get("chars", F.lit(i))).alias(f"c{i}") for i in range(n_chars)]
     sums += [F.sum(F.get("counts", F.lit(i))).alias(f"w{i}") for i in range(n_words)]
     total = rows.groupBy("lang").agg(*sums)
@@ -118,7 +120,7 @@ def judged(docs: DataFrame) -> DataFrame:
     rows = durable(features(docs))
     near = compared(rows, references(rows)).filter((F.col("char_distance") <= FIRST_CHAR_DISTANCE) & (F.coalesce("word_distance", F.lit(0.0)) <= MAX_WORD_DISTANCE))
     rows = compared(rows, references(near.select(rows.columns)))
-    strange = ((F.col("word_chars") >= MIN_CHARS) & (F.col("char_distance") > MAX_CHAR_DISTANCE)) | ((_sum(F.col("counts")) >= MIN_COMMON) & (F.col("word_distance") > MAX_WORD_DISTANCE))
+    strange = ((F.col("word_chars") >= MIN_CHARS) & (F.col("char_distance") > MAX_CHAR_DISTANCE)) | ((F.col("n_words") >= MIN_JUDGED) & (F.col("word_distance") > MAX_WORD_DISTANCE))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return rows.withColumn("base_failed", failed).withColumn("kept", ~failed & ~F.coalesce(strange, F.lit(False)))
 
@@ -155,6 +157,7 @@ with d as (
   select doc_id, lang, 'char' as kind, 0 as i, word_chars - list_sum(cs) as p from w
   union all select doc_id, lang, 'char', unnest(range(1, len(cs) + 1)), unnest(cs) from w
   union all select d.doc_id, d.lang, 'word', o.i, coalesce(x.n, 0) from d join o using (lang) left join x on x.doc_id = d.doc_id and x.word = o.word
+  union all select w.doc_id, w.lang, 'word', 0, len(ws) - coalesce(k.n, 0) from w left join (select x.doc_id, sum(x.n) as n from x join o using (lang, word) group by 1) k on k.doc_id = w.doc_id where w.lang <> ''
 ), f1 as (
   select lang, kind, i, sum(p) as q from h group by 1, 2, 3
 ), d1 as ({distances.format("f1")}), n1 as ({wide.format("d1")}
@@ -163,13 +166,13 @@ with d as (
 ), d2 as ({distances.format("f2")}), n2 as ({wide.format("d2")}
 ), e as (
   select w.doc_id, len(ws) as n_words, word_chars, length(text) - length(translate(text, '#*$%&|<>', '')) as n_symbols, len(ls) - len(list_distinct(ls)) as n_dup_lines,
-         coalesce(n_repeat_words, 0) as n_repeat_words, char_distance, word_distance, coalesce(m.matched, 0) as matched
-  from w left join v using (doc_id) left join n2 using (doc_id) left join (select doc_id, sum(p) as matched from h where kind = 'word' group by 1) m using (doc_id)
+         coalesce(n_repeat_words, 0) as n_repeat_words, char_distance, word_distance
+  from w left join v using (doc_id) left join n2 using (doc_id)
 ), b as (
   select *, n_words < {MIN_WORDS} or 100 * n_repeat_words > 50 * n_words as base_failed from e
 )
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       not base_failed and not coalesce((word_chars >= {MIN_CHARS} and char_distance > {MAX_CHAR_DISTANCE}) or (matched >= {MIN_COMMON} and word_distance > {MAX_WORD_DISTANCE}), false) as kept,
+       not base_failed and not coalesce((word_chars >= {MIN_CHARS} and char_distance > {MAX_CHAR_DISTANCE}) or (n_words >= {MIN_JUDGED} and word_distance > {MAX_WORD_DISTANCE}), false) as kept,
        round(char_distance, 4) as char_distance, round(word_distance, 4) as word_distance
 from b
 """

@@ -470,6 +470,18 @@ def test_quality_keeps_good_documents(spark):
     assert sum(good) / len(good) > 0.97 and sum(bad) / len(bad) < 0.2
 
 
+def test_quality_fails_gibberish(spark):
+    """Words of no language, and prose under another language's name, fail by words, though their characters are ordinary."""
+    r = random.Random(2)
+    common = {"en": quality.COMMON["en"], "de": quality.COMMON["de"]}
+    made = lambda: "".join(r.choice("etaoinshrdlu") for _ in range(r.randint(3, 9)))
+    speech = lambda lang, n: " ".join(r.choice(common[lang]) if r.random() < 0.4 else made() for _ in range(n))
+    rows = [(i, speech(lang, 150), lang) for i, lang in enumerate(["en", "de"] * 100)]
+    rows += [(1000 + i, " ".join(made() for _ in range(150)), "en") for i in range(5)] + [(2000 + i, speech("de", 150), "en") for i in range(5)]
+    kept = {r["doc_id"]: r["kept"] for r in quality.judged(spark.createDataFrame(rows, "doc_id long, text string, lang string")).collect()}
+    assert sum(kept[i] for i in range(200)) >= 198 and not any(kept[i] for i in kept if i >= 1000)
+
+
 def test_js_distance(spark):
     df = spark.createDataFrame([([1, 1, 0], [1, 1, 0]), ([1, 0], [0, 5]), ([0, 0], [1, 1]), ([3, 1], [1, 3])], "p array<long>, q array<long>")
     got = [r[0] for r in df.select(quality.js_distance(F.col("p"), F.col("q"))).collect()]
