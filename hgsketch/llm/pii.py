@@ -126,7 +126,7 @@ def _counter(shared):
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def handed() -> pa.RecordBatch:
             terms, at = np.unique(np.concatenate(found or [np.empty(0, np.uint64)]), return_inverse=True)
-            n = np.bincount(at, np.concatenate(shares or [np.empty(0)]), minlength=len(terms))
+            n = np.bincount(at, np.concatenate(shares or [np.empty(0)]), minlength=len(terms)).astype(float)  # numpy counts nothing in integers
             found.clear()
             shares.clear()
             return pa.RecordBatch.from_arrays([pa.array(terms.view(np.int64)), pa.array(n)], ["term", "n"])

@@ -238,6 +238,11 @@ def test_copies_count_once_in_all_counts(spark):
     assert abs(risky["email:jane@corp.example", term("salmon")] - 1) < 1e-9
     counted = pii.term_documents(df, pii.durable(spark.createDataFrame([(term("salmon"),), (term("director"),)], "term long"))).collect()
     assert {r["term"]: r["n_term"] for r in counted} == {term("salmon"): 3, term("director"): 200}
+    # several batches of a partition, some without a sought word
+    out = list(pii._counter(type("B", (), {"value": pii.term_filter(pii.durable(spark.createDataFrame([(term("salmon"),)], "term long")))}))(pa.RecordBatch.from_pydict({"text": t, "share": [1.0] * len(t)}) for t in (["salmon"], [], ["x"], [""])))
+    assert len({str(b.schema) for b in out}) == 1 and sum(b.num_rows for b in out) == 1
+    empty = list(pii._counter(type("B", (), {"value": np.zeros(1, np.uint64)}))(iter([])))
+    assert [str(b.schema) for b in empty] == [str(out[0].schema)]
 
 
 def test_terms_anywhere_in_a_text(spark):
