@@ -409,9 +409,11 @@ def links(docs: DataFrame, limit: int = TASK_SHINGLES) -> DataFrame:
     signed = docs.mapInArrow(signer(shared), SIGNED)
     star = durable(signed.repartition("sig", "part").sortWithinPartitions("sig", "part", "n").mapInArrow(stars, STAR))
     met = star.filter("sig is not null").select("a", "sig", "low", "high").distinct().repartition("sig").sortWithinPartitions("sig", "low").mapInArrow(meet, STAR)
-    pairs = star.filter("b is not null").select("a", "b").unionByName(met.select("a", "b"))
-    labels = connected(pairs.mapInArrow(forest, "a long, b long"))
+    # written first: meet and forest in one task would take two Python workers
+    pairs = durable(star.filter("b is not null").select("a", "b").unionByName(met.select("a", "b")))
     release(star)
+    labels = connected(pairs.mapInArrow(forest, "a long, b long"))
+    release(pairs)
 
     # candidates, by digest: documents of equal sets are one
     known = durable(sets.join(labels, "node").select("label", F.col("least").alias("doc_id"), "digest", "node", "n"))

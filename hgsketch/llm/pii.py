@@ -5,7 +5,8 @@ protected entity. All words of a text that holds an entity are terms, wherever t
 pointwise mutual information of term and entity. A term's disclosure is that information as a share of the entity's own
 information content: at GENERALISE or more the term is generalised in the texts that hold the entity, at REMOVE or more
 it is removed. Pairs that are seen in fewer than SUPPORT distinct texts are not judged: in one or two texts every rare
-word would disclose its neighbours.
+word would disclose its neighbours. Against a kind as such only words are judged that stand in one of KIND_SHARE of its
+texts: rarer ones meet it by chance.
 
 Nulls: a null text counts as empty; a null doc_id stays null. Repeated rows each get a row; equal texts count once in
 all counts of the measure. Texts are scanned whole. Empty table: empty result. Other columns, of any name, are left alone.
@@ -35,10 +36,10 @@ WORD = re.compile(r"[^\x20\x09-\x0D]+")
 KINDS = ["email", "ip", "card", "phone"]
 GENERAL = {"email": "[EMAIL]", "ip": "[IP]", "card": "[CARD]", "phone": "[PHONE]"}
 
-SUPPORT = 3
+SUPPORT, KIND_SHARE = 3, 100
 GENERALISE, REMOVE = 0.6, 0.9
 #: Bits of the filter by which workers leave out words that are not sought; all that it lets through are joined exactly.
-FILTER_BITS = 1 << 26
+FILTER_BITS = 1 << 24
 #: Terms that a worker counts before it hands the counts on.
 HELD_TERMS = 1_000_000
 #: Documents with findings whose spans (some hundred bytes each) are broadcast; more are joined by a shuffle.
@@ -162,7 +163,9 @@ def term_documents(docs: DataFrame, terms: DataFrame, bits: int = FILTER_BITS) -
     """term, n_term: how many distinct texts hold each term, in one pass over docs. terms is durable."""
     shared = docs.sparkSession.sparkContext.broadcast(term_filter(terms, bits))
     counted = shared_texts(docs).mapInArrow(_counter(shared), "term long, n double").groupBy("term").agg(F.round(F.sum("n")).cast("long").alias("n_term"))
-    return counted.join(terms.select("term").distinct(), "term", "left_semi")
+    counted = durable(counted.join(terms.select("term").distinct(), "term", "left_semi"))
+    shared.destroy()
+    return counted
 
 
 def entity_names():
@@ -190,17 +193,19 @@ def _pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in (ids, terms)], ["id", "term"])
 
 
-def disclosures(docs: DataFrame, found: DataFrame, support: int = SUPPORT, least: float = GENERALISE) -> DataFrame:
+def disclosures(docs: DataFrame, found: DataFrame, support: int = SUPPORT, least: float = GENERALISE, kind_share: int = KIND_SHARE) -> DataFrame:
     """entity, id, term, disclosure: the pairs at or above the limit. found is durable."""
     total = found.select("text_hash").distinct().count()
     each = found.filter("text is not null").select("text_hash", F.explode(entity_names()).alias("entity"))
     entities = durable(each.groupBy("entity").agg(F.countDistinct("text_hash").alias("n_entity")).filter(F.col("n_entity") >= support).select("entity", F.xxhash64("entity").alias("id"), "n_entity"))
     once = durable(found.filter("text is not null").groupBy("text_hash").agg(F.min("place").alias("place")).select("place"))
     texts = holders(found.join(small(once), "place", "left_semi"), entities)
-    pairs = durable(texts.mapInArrow(_pairs, "id long, term long").groupBy("id", "term").agg(F.count(F.lit(1)).alias("n_both")).filter(F.col("n_both") >= support))
+    pairs = texts.mapInArrow(_pairs, "id long, term long").groupBy("id", "term").agg(F.count(F.lit(1)).alias("n_both")).filter(F.col("n_both") >= support)
+    often = ~F.col("entity").isin(KINDS) | (F.col("n_both") * kind_share >= F.col("n_entity"))
+    pairs = durable(pairs.join(small(entities), "id").filter(often))
     release(once)
     counts = term_documents(docs, durable(pairs.select("term").distinct()))
-    known = pairs.join(small(entities), "id").join(counts, "term")
+    known = pairs.join(counts, "term")
     information = F.log(F.lit(float(total)) / F.col("n_entity"))
     shared = F.log(F.col("n_both") * F.lit(float(total)) / (F.col("n_entity") * F.greatest("n_term", "n_both")))
     return known.select("entity", "id", "term", F.when(information > 0, F.least(shared / information, F.lit(1.0))).alias("disclosure")).filter(F.col("disclosure") >= least)
@@ -237,8 +242,9 @@ def term_spans(docs: DataFrame, found: DataFrame) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(term_filter(risky))
     texts = holders(found, durable(risky.select("id").distinct()))
     hit = texts.mapInArrow(_places(shared), "place long, id long, term long, start long, end long").join(small(risky), ["id", "term"])
+    hit = durable(hit.groupBy("place", "start", "end").agg(F.max("disclosure").alias("d")))
+    shared.destroy()
     action = F.when(F.col("d") >= REMOVE, "remove").otherwise("generalise").alias("action")
-    hit = hit.groupBy("place", "start", "end").agg(F.max("disclosure").alias("d"))
     return hit.groupBy("place").agg(F.sort_array(F.collect_list(F.struct("start", "end", action))).alias("terms"))
 
 

@@ -239,7 +239,7 @@ def test_copies_count_once_in_all_counts(spark):
     counted = pii.term_documents(df, pii.durable(spark.createDataFrame([(term("salmon"),), (term("director"),)], "term long"))).collect()
     assert {r["term"]: r["n_term"] for r in counted} == {term("salmon"): 3, term("director"): 200}
     # several batches of a partition, some without a sought word
-    out = list(pii._counter(type("B", (), {"value": pii.term_filter(pii.durable(spark.createDataFrame([(term("salmon"),)], "term long")))}))(pa.RecordBatch.from_pydict({"text": t, "share": [1.0] * len(t)}) for t in (["salmon"], [], ["x"], [""])))
+    out = list(pii._counter(type("B", (), {"value": pii.term_filter(pii.durable(spark.createDataFrame([(term("salmon"),)], "term long")))}))(pa.RecordBatch.from_arrays([pa.array(t, pa.string()), pa.array([1.0] * len(t), pa.float64())], ["text", "share"]) for t in (["salmon"], [], ["x"], [""])))
     assert len({str(b.schema) for b in out}) == 1 and sum(b.num_rows for b in out) == 1
     empty = list(pii._counter(type("B", (), {"value": np.zeros(1, np.uint64)}))(iter([])))
     assert [str(b.schema) for b in empty] == [str(out[0].schema)]
@@ -279,7 +279,7 @@ def test_disclosures_by_definition(spark):
             if d >= 0.2:
                 want[e, w] = d
     found = pii.found_in(df)
-    got = {(r["entity"], r["term"]): r["disclosure"] for r in pii.disclosures(df, found, 3, 0.2).collect()}
+    got = {(r["entity"], r["term"]): r["disclosure"] for r in pii.disclosures(df, found, 3, 0.2, n).collect()}
     by_hash = {int(words.spans(pa.array([w]))[0].view(np.int64)[0]): w for w in has}
     got = {(e, by_hash[t]): d for (e, t), d in got.items()}
     assert got.keys() == want.keys() and len(want) > 20 and all(abs(got[k] - want[k]) < 1e-9 for k in want)
