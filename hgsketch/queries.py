@@ -105,7 +105,10 @@ query("forest_components_w18", "with t as (select distinct conv_id, turn from co
 query("forest_components_w20", "with recursive e as (select 'd' || doc_id as a, 'i' || item_id as b from documents d join benchmark b on contains(d.text, b.text)), b as (select a, b from e union select b, a from e), r(v, l) as (select distinct a, a from b union select b.b, r.l from r join b on r.v = b.a where r.l < b.b) select n as size, count(*) as components from (select l, count(*) as n from (select v, min(l) as l from r group by v) group by l) group by n")(_components("w20"))
 
 
-@query("forest_distributed_w07", _REACH.format(edges="select distinct least(s_nationkey, c_nationkey) as a, greatest(s_nationkey, c_nationkey) as b from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey join supplier on l_suppkey = s_suppkey where s_nationkey <> c_nationkey and l_quantity = 50 and l_returnflag = 'R' and l_discount >= 0.09", vertices="select a as v from e union select b from e"))
+_THIN_EDGES = "select distinct least(s_nationkey, c_nationkey) as a, greatest(s_nationkey, c_nationkey) as b from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey join supplier on l_suppkey = s_suppkey where s_nationkey <> c_nationkey and l_quantity = 50 and l_returnflag = 'R' and l_discount >= 0.09"
+
+
+@query("forest_distributed_w07", _REACH.format(edges=_THIN_EDGES, vertices="select a as v from e union select b from e"))
 def forest_distributed(spark, sf):
     """The decoder that keeps everything in DataFrames."""
     edges, vertices, rank, limbs = graph("w07", spark, sf)
@@ -114,6 +117,15 @@ def forest_distributed(spark, sf):
     return labels.groupBy("comp").agg(F.count(F.lit(1)).alias("size")).groupBy("size").agg(F.count(F.lit(1)).alias("components"))
 
 
+@query("connected_w07", f"with recursive e as ({_THIN_EDGES}), b as (select a, b from e union select b, a from e), r(v) as (select min(a) from b union select b.b from r join b on r.v = b.a) select (select count(distinct a) from b) = (select count(*) from r) as connected")
+def connected_w07(spark, sf):
+    """The connectivity test, from the labels of the distributed decoder."""
+    edges, vertices, rank, limbs = graph("w07", spark, sf)
+    spec = Spec(vertices.count(), rank, limbs=limbs)
+    _, labels = spanning.spanning_forest(cells.sketch(edges, spec), vertices, spec)
+    return frame(spark, [(spanning.is_connected(labels),)], "connected boolean")
+
+
 @query("forest_rescan_w04", _REACH.format(edges="select distinct l_partkey * 2 as a, l_suppkey * 2 + 1 as b from lineitem where l_quantity >= 49", vertices="select a as v from e union select b from e"))
 def forest_rescan(spark, sf):
     """Repeated scans of edges at rest, one label a vertex."""
@@ -300,6 +312,9 @@ query("reconstruct_w18", "select distinct c.conv_id, c.turn from conversations c
 query("reconstruct_w07", _THIN)(lambda spark, sf: _pair_rows(spark, reconstructed("w07", spark, sf, 3)))
 
 
+query("reconstruct_w01", "select distinct o_custkey as customer, o_orderkey as ordered from orders")(lambda spark, sf: _by_tag(spark, reconstructed("w01", spark, sf, 1), 3, "customer", "ordered"))
+
+
 @query("reconstruct_w02", "select 'region' as kind, n_regionkey as above, n_nationkey as below from nation union all select 'supplier', s_nationkey, s_suppkey from supplier union all select 'customer', c_nationkey, c_custkey from customer")
 def reconstruct_w02(spark, sf):
     kinds = {1: "region", 3: "customer", 4: "supplier"}
@@ -419,6 +434,23 @@ query("removal_all_single_w07", _WITHOUT.format(edges=_THIN))(_removals("w07", 2
 query("removal_all_single_w06", _WITHOUT.format(edges=_TRADE))(_removals("w06", 2, 0.5))
 
 
+_WITHOUT_PAIR = """with recursive e as ({edges}), n as (select a as v from e union select b from e), q as (select x.v as g, y.v as h from n x join n y on x.v < y.v),
+b as (select a, b from e union select b, a from e),
+r(g, h, v) as (select g, h, (select min(v) from n where v <> g and v <> h) from q union select r.g, r.h, b.b from r join b on r.v = b.a and b.b <> r.g and b.b <> r.h)
+select g as first, h as second, count(*) < (select count(*) from n) - 2 as disconnects from r group by g, h"""
+
+
+@query("removal_query_w07", _WITHOUT_PAIR.format(edges=_THIN))
+def removal_pairs(spark, sf):
+    """Every pair of vertices taken away, answered from one certificate at the printed number of samples."""
+    edges, vertices, rank, limbs = graph("w07", spark, sf)
+    spec = vertexconn.removal_spec(vertices.count(), 2, rank, limbs=limbs)
+    certificate = vertexconn.removal_certificate(vertexconn.removal_sketch(edges, spec, 2), vertices, spec)
+    vids = ids(vertices)
+    rows = [(u // TAGS - 1, v // TAGS - 1, vertexconn.disconnects(certificate, vids, [u, v], 2)) for i, u in enumerate(vids) for v in vids[i + 1 :]]
+    return frame(spark, rows, "first long, second long, disconnects boolean")
+
+
 @query("removal_exact_many_w07", _WITHOUT.format(edges=_THIN))
 def removal_exact_many(spark, sf):
     """All queries in the same jobs, on the stored graph."""
@@ -522,9 +554,17 @@ def _sparsifier_ok(name: str, k: int, levels: int, most: float, mean: float, rou
 
 
 _OK = "select true as edges_ok, true as max_ok, true as mean_ok"
-query("sparsifier_w06_ok", _OK)(_sparsifier_ok("w06", 12, 10, 1.0, 0.2))
-query("sparsifier_w09_ok", _OK)(_sparsifier_ok("w09", 8, 12, 1.5, 0.3, 11))
-query("sparsifier_w13_ok", _OK)(_sparsifier_ok("w13", 16, 14, 1.0, 0.2))
+query("sparsifier_w06_ok", _OK)(_sparsifier_ok("w06", 12, 10, 0.5, 0.1))
+query("sparsifier_w09_ok", _OK)(_sparsifier_ok("w09", 8, 12, 1.2, 0.25, 11))
+query("sparsifier_w13_ok", _OK)(_sparsifier_ok("w13", 16, 14, 0.75, 0.12))
+
+
+@query("approx_cut_w07", f"with e as ({_THIN}) select v, cast(count(*) as double) as weight from (select a as v from e union all select b from e) group by v")
+def approx_cut_w07(spark, sf):
+    """Every vertex's cut, answered from a sparsifier whose k is above all cuts: exact."""
+    edges, vertices, rank, limbs = graph("w07", spark, sf)
+    weighted = [(e, w) for e, _, w in sparsify.sparsify(edges, vertices, 8, 1, rank, 1, limbs)]
+    return frame(spark, [(v // TAGS - 1, float(sparsify.approx_cut(weighted, {v}))) for v in ids(vertices)], "v long, weight double")
 
 
 @query("sparsifier_small_exact", f"select a, b, 1.0 as weight from ({_THIN})")

@@ -9,7 +9,7 @@ import pytest
 import __spark_entry__ as entry
 from hgsketch import queries, relational
 
-SLOW = {"skeleton_degree_floor_w03", "skeleton_degree_floor_w08", "sparsifier_comparison_w06", "forest_distributed_w07", "sampler_failures_w06", "sketch_costs", "sparsifier_w13_ok"}
+SLOW = {"skeleton_degree_floor_w03", "skeleton_degree_floor_w08", "sparsifier_comparison_w06", "forest_distributed_w07", "connected_w07", "sampler_failures_w06", "sketch_costs", "sparsifier_w13_ok"}
 
 
 def normal(frame, columns):
