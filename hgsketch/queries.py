@@ -431,7 +431,7 @@ def _removals(name: str, k: int, factor: float = 1.0):
 
 
 query("removal_all_single_w07", _WITHOUT.format(edges=_THIN))(_removals("w07", 2))
-query("removal_all_single_w06", _WITHOUT.format(edges=_TRADE))(_removals("w06", 2, 0.5))
+query("removal_all_single_w06", _WITHOUT.format(edges=_TRADE))(_removals("w06", 2))
 
 
 _WITHOUT_PAIR = """with recursive e as ({edges}), n as (select a as v from e union select b from e), q as (select x.v as g, y.v as h from n x join n y on x.v < y.v),
@@ -476,7 +476,7 @@ def removal_toxic(spark, sf):
     gone = ids(toxic)
     try:
         vertexconn.disconnects([], ids(vertices), gone, 3)
-        refused = len(gone) <= 3
+        refused = False
     except ValueError:
         refused = True
     left = vertices.join(toxic, "vid", "left_anti")
@@ -492,7 +492,7 @@ def removal_hosts(spark, sf):
     from .model import text_vertex
 
     edges, vertices, rank, limbs = graph("w16", spark, sf)
-    spec = vertexconn.removal_spec(vertices.count(), 1, rank, factor=0.35, limbs=limbs)
+    spec = vertexconn.removal_spec(vertices.count(), 1, rank, limbs=limbs)
     certificate = vertexconn.removal_certificate(vertexconn.removal_sketch(edges, spec, 1), vertices, spec)
     vids = ids(vertices)
     hosts = W.page_links(spark, sf).select("host", text_vertex(F.col("host"), "page").alias("vid")).distinct().collect()
@@ -503,7 +503,7 @@ def removal_hosts(spark, sf):
 def vertex_conn_tester(spark, sf):
     """k = 4 and epsilon = 1 on the trade graph, which is complete at scale 0.01."""
     edges, vertices, *_ = graph("w06", spark, sf)
-    spec = vertexconn.removal_spec(vertices.count(), 4, epsilon=1.0, factor=0.1)
+    spec = vertexconn.removal_spec(vertices.count(), 4, epsilon=1.0)
     verdict = vertexconn.is_k_vertex_connected(vertexconn.removal_sketch(edges, spec, 4), vertices, spec, 4, 1.0)
     return frame(spark, [(4, verdict.accepted)], "k int, accepted boolean")
 
@@ -512,7 +512,7 @@ def vertex_conn_tester(spark, sf):
 def vertex_conn_estimate(spark, sf):
     edges, vertices, *_ = graph("w07", spark, sf)
     exact = cuts.vertex_connectivity(listed(edges), ids(vertices))
-    return frame(spark, [(vertexconn.estimate_vertex_connectivity(edges, vertices, 1.0, 4, 0.1), exact)], "estimate int, exact int")
+    return frame(spark, [(vertexconn.estimate_vertex_connectivity(edges, vertices, 1.0, 4), exact)], "estimate int, exact int")
 
 
 @query("hypergraph_removal_w24", "select * from (values ('shrink', 8), ('strict', 8)) t(deletion, sets)")
