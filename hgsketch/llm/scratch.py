@@ -67,8 +67,11 @@ def plain(names: list[str]) -> list:
 def mapped(df: DataFrame, work, added: int = 0) -> DataFrame:
     """df.mapInArrow(work), where work gives df's columns less the last ones that were added.
 
-    The columns may have any names, also such as mapInArrow does not take: but for text they go by number.
+    The columns may have any names, also such as mapInArrow does not take: but for text they go by number. Whoever
+    writes the result does so later, so the bound on the rows that go to a worker at once stays set in the session.
     """
+    conf = df.sparkSession.conf
+    conf.set(BATCH, str(min(int(conf.get(BATCH)), BATCH_ROWS)))
     own = df.schema.fields[: len(df.columns) - added]
     safe = [f.name if f.name == "text" else f"_{i}" for i, f in enumerate(own)]
     schema = StructType([StructField(c, f.dataType, f.nullable) for c, f in zip(safe, own, strict=True)])
