@@ -15,6 +15,7 @@ Very long texts are cut into full windows. Empty table: empty result. Other colu
 from __future__ import annotations
 
 import bisect
+import os
 import zlib
 from collections.abc import Iterator
 
@@ -85,6 +86,7 @@ class Encoder:
     CLASS[39] = 4
 
     def __init__(self, path: str) -> None:
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core; a pool of threads takes memory
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -98,7 +100,7 @@ class Encoder:
 
     def learn(self, hashes: np.ndarray, chunks: list[str]) -> None:
         """Adds distinct new chunks."""
-        ids = [x.ids for i in range(0, len(chunks), 20_000) for x in self.tokenizer.encode_batch_fast(chunks[i : i + 20_000], add_special_tokens=False)]
+        ids = [x.ids for i in range(0, len(chunks), 2_000) for x in self.tokenizer.encode_batch_fast(chunks[i : i + 2_000], add_special_tokens=False)]
         ends = self.fill + np.cumsum([len(x) for x in ids])
         while ends[-1] > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
