@@ -15,7 +15,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 U = np.uint64
-STEP = 1 << 20
+STEP = 1 << 17
 
 
 def _scramble(n: int) -> np.ndarray:
