@@ -84,7 +84,7 @@ def _trim() -> None:
         ctypes.CDLL(None).malloc_trim(0)
 
 
-def slices(batches: Iterator[pa.RecordBatch], limit: int = 4 << 20, keep: bool = False) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterator[pa.RecordBatch], limit: int = 1 << 20, keep: bool = False) -> Iterator[pa.RecordBatch]:
     """The rows of batches in parts of about so many bytes of text (a row is never cut), so that memory stays small.
 
     keep leaves what held() holds in memory; other operators drop it.
