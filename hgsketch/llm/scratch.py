@@ -14,8 +14,8 @@ HOT_SHARE = 1024
 #: Rows of (key, a few numbers) that may be broadcast; a larger side is shuffled.
 BROADCAST_ROWS = 500_000
 
-#: Rows that go to a Python worker at once while durable() writes.
-BATCH, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 1000
+#: Rows, and bytes but for the last row's, that go to a Python worker at once while durable() writes.
+BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": 1000, "spark.sql.execution.arrow.maxBytesPerBatch": 4 << 20}
 
 _local_dir: list[str] = []
 
@@ -33,16 +33,24 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Bounds what goes to a Python worker at once."""
+    for k, most in BATCH.items():
+        now = spark.conf.get(k, None) or ""
+        spark.conf.set(k, str(min(int(now), most) if now.isdigit() and int(now) > 0 else most))
+
+
 def durable(df: DataFrame) -> DataFrame:
     """Writes df as Parquet in the shared folder and reads it back: cuts the lineage and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}-{uuid.uuid4().hex}"
-    held = spark.conf.get(BATCH, None)
-    spark.conf.set(BATCH, str(min(int(held or BATCH_ROWS), BATCH_ROWS)))  # for this write only: texts can be long
+    before = {k: spark.conf.get(k, None) for k in BATCH}
+    small_batches(spark)  # for this write only: texts can be long
     try:
         df.write.parquet(path)
     finally:
-        spark.conf.unset(BATCH) if held is None else spark.conf.set(BATCH, held)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     jvm = spark.sparkContext._jvm
     place = jvm.org.apache.hadoop.fs.Path(path)
     place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
@@ -68,10 +76,9 @@ def mapped(df: DataFrame, work, added: int = 0) -> DataFrame:
     """df.mapInArrow(work), where work gives df's columns less the last ones that were added.
 
     The columns may have any names, also such as mapInArrow does not take: but for text they go by number. Whoever
-    writes the result does so later, so the bound on the rows that go to a worker at once stays set in the session.
+    writes the result does so later, so the bounds on what goes to a worker at once stay set in the session.
     """
-    conf = df.sparkSession.conf
-    conf.set(BATCH, str(min(int(conf.get(BATCH)), BATCH_ROWS)))
+    small_batches(df.sparkSession)
     own = df.schema.fields[: len(df.columns) - added]
     safe = [f.name if f.name == "text" else f"_{i}" for i, f in enumerate(own)]
     schema = StructType([StructField(c, f.dataType, f.nullable) for c, f in zip(safe, own, strict=True)])
