@@ -61,6 +61,15 @@ def sparsify(edges: DataFrame, vertices: DataFrame, k: int, levels: int, rank: i
     return sparsify_local(LocalSketch.collect(sparsifier_sketch(edges, spec, k), vertices, spec), k)
 
 
+def sparsify_whole(edges: DataFrame, vertices: DataFrame, k: int, rank: int = 2, seed: int = 1, limbs: int = 1) -> list[tuple[tuple, int, float]]:
+    """The sparsifier that changes no cut: k is doubled until all hyperedges are light at the first level."""
+    while True:
+        try:
+            return sparsify(edges, vertices, k, 0, rank, seed, limbs)
+        except IncompleteError:
+            k *= 2
+
+
 def sparsify_exact(edges: list[tuple], k: int, levels: int, rank: int = 2, seed: int = 1) -> list[tuple[tuple, int, float]]:
     """The same recursion on stored edges."""
     level = dict(zip(edges, hashing.edge_level_np(as_rows(edges, rank), seed).tolist(), strict=True)) if edges else {}
