@@ -1,17 +1,18 @@
 """Spanning graphs and connected components: from a sketch, from data at rest, and exactly.
 
 Every loop is driven from the driver, but all data stay in DataFrames; each round's small labels are written to
-checkpoints so that plans do not grow and lost executors do no harm.
+the shared folder so that plans do not grow and lost executors do no harm; tables of earlier rounds are deleted.
 """
 
 from __future__ import annotations
 
-import tempfile
+import gc
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.spec import Spec
+from ..sources.io import shared_folder
 from .cells import aggregate_by_label
 from .local import DecodeError
 from .sampler import sample_nonzero
@@ -22,14 +23,27 @@ DRIVER_PICKS = 100_000
 
 
 def cut_lineage(df: DataFrame) -> DataFrame:
-    """A checkpoint in the cluster's shared folder (spark.checkpoint.dir); a local one of its own in local mode only."""
+    """A table in the cluster's shared folder (spark.checkpoint.dir), compressed; in a folder of its own in local mode only."""
     sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        given = sc.getConf().get("spark.checkpoint.dir", None)
-        if given is None and not sc.master.startswith("local"):
-            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-        sc.setCheckpointDir(given or tempfile.mkdtemp(prefix="checkpoint-"))
-    return df.checkpoint()
+    if sc.getConf().get("spark.checkpoint.dir", None) is None and not sc.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    path = shared_folder(df.sparkSession)
+    df.write.parquet(path)
+    place = sc._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(sc._jsc.hadoopConfiguration()).deleteOnExit(place)
+    back = df.sparkSession.read.schema(df.schema).parquet(path)
+    back._cut_path = path
+    return back
+
+
+def release(*frames: DataFrame) -> None:
+    """Deletes the files of cut_lineage() tables that nothing reads any more, and lets Spark drop the shuffles behind them."""
+    for df in frames:
+        sc = df.sparkSession.sparkContext
+        place = sc._jvm.org.apache.hadoop.fs.Path(df._cut_path)
+        place.getFileSystem(sc._jsc.hadoopConfiguration()).delete(place, True)
+    gc.collect()
+    frames[0].sparkSession.sparkContext._jvm.System.gc()
 
 
 def contract(labels: DataFrame, picks: DataFrame) -> DataFrame:
@@ -62,15 +76,17 @@ def contract(labels: DataFrame, picks: DataFrame) -> DataFrame:
 def component_labels(edges: DataFrame) -> DataFrame:
     """copy, node, label of all nodes of edges (copy, a, b): the smallest node, by least labels and pointer jumps."""
     both = cut_lineage(edges.unionByName(edges.select("copy", F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = both.groupBy("copy", F.col("a").alias("node")).agg(F.least(F.min("a"), F.min("b")).alias("label"))
+    labels = cut_lineage(both.groupBy("copy", F.col("a").alias("node")).agg(F.least(F.min("a"), F.min("b")).alias("label")))
     while True:
-        labels = cut_lineage(labels)
         near = both.join(labels.select("copy", F.col("node").alias("b"), "label"), ["copy", "b"]).groupBy("copy", F.col("a").alias("node")).agg(F.min("label").alias("near"))
         step = labels.join(near, ["copy", "node"]).select("copy", "node", F.col("label").alias("old"), F.least("label", "near").alias("mid"))
         jump = labels.select("copy", F.col("node").alias("mid"), F.col("label").alias("new"))
         after = cut_lineage(step.join(jump, ["copy", "mid"]).select("copy", "node", "old", F.col("new").alias("label")))
+        same = after.filter("old <> label").isEmpty()
+        release(*([labels, both] if same else [labels]))
         labels = after.select("copy", "node", "label")
-        if after.filter("old <> label").isEmpty():
+        labels._cut_path = after._cut_path
+        if same:
             return labels
 
 
@@ -111,7 +127,8 @@ def spanning_forest_rescan(edges: DataFrame, vertices: DataFrame, seed: int = 1)
         if picks.isEmpty():
             return (forest if forest is not None else picks), labels
         forest = picks if forest is None else forest.unionByName(picks)
-        labels = cut_lineage(contract(labels, picks))
+        before, labels = labels, cut_lineage(contract(labels, picks))
+        release(before)
         t += 1
 
 
