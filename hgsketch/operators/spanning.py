@@ -46,10 +46,23 @@ def release(*frames: DataFrame) -> None:
     frames[0].sparkSession.sparkContext._jvm.System.gc()
 
 
-def contract(labels: DataFrame, picks: DataFrame) -> DataFrame:
+def across(edges: DataFrame, labels: DataFrame, rank: int = 0) -> DataFrame:
+    """copy, members, comps: the hyperedges (copy, members) whose members lie in several components, and these.
+
+    rank 2 promises plain edges: their two labels are looked up, and nothing is grouped by hyperedge.
+    """
+    if rank == 2:
+        end = lambda at, as_: labels.select("copy", F.col("vid").alias(at), F.col("comp").alias(as_))
+        rows = edges.select("copy", "members", F.get("members", F.lit(0)).alias("a"), F.get("members", F.lit(1)).alias("b"))
+        rows = rows.join(end("a", "x"), ["copy", "a"]).join(end("b", "y"), ["copy", "b"]).filter("x <> y")
+        return rows.select("copy", "members", F.array("x", "y").alias("comps"))
+    member = edges.select("copy", F.explode("members").alias("vid"), "members").join(labels, ["copy", "vid"])
+    return member.groupBy("copy", "members").agg(F.collect_set("comp").alias("comps")).filter(F.size("comps") > 1)
+
+
+def contract(labels: DataFrame, picks: DataFrame, rank: int = 0) -> DataFrame:
     """Joins the components of the members of each pick: labels (copy, vid, comp), picks (copy, members)."""
-    member = picks.select("copy", F.explode("members").alias("vid"), "members").join(labels, ["copy", "vid"])
-    stars = member.groupBy("copy", "members").agg(F.collect_set("comp").alias("comps")).filter(F.size("comps") > 1)
+    stars = across(picks, labels, rank)
     few = stars.select("copy", "comps").limit(DRIVER_PICKS + 1).collect()
     if len(few) <= DRIVER_PICKS:  # within a checked bound the components are joined on the driver
         parent: dict = {}
@@ -112,23 +125,28 @@ def spanning_forest(cells: DataFrame, vertices: DataFrame, spec: Spec, only: int
     return forest, labels
 
 
-def spanning_forest_rescan(edges: DataFrame, vertices: DataFrame, seed: int = 1) -> tuple[DataFrame, DataFrame]:
+def spanning_forest_rescan(edges: DataFrame, vertices: DataFrame, seed: int = 1, rank: int = 0) -> tuple[DataFrame, DataFrame]:
     """Forest and labels by repeated scans of edges at rest: each round every component takes its least crossing edge.
 
     State is one label a vertex; no cells are made. For plain graphs and hypergraphs.
     """
     labels = cut_lineage(vertices.select(F.lit(0).alias("copy"), "vid", F.col("vid").alias("comp")))
-    forest, t = None, 0
+    left, forest, t = edges.select(F.lit(0).alias("copy"), "members"), None, 0
     while True:
-        comp = edges.select("members", F.explode("members").alias("vid")).join(labels, "vid").groupBy("members").agg(F.collect_set("comp").alias("comps")).filter(F.size("comps") > 1)
-        rank = F.struct(F.xxhash64("members", F.lit(seed + t)).alias("h"), "members")
-        picks = comp.select(F.explode("comps").alias("comp"), rank.alias("e")).groupBy("comp").agg(F.min("e").alias("e"))
-        picks = cut_lineage(picks.select(F.lit(0).alias("copy"), F.lit(t).alias("round"), "e.members").distinct())
+        crossing = cut_lineage(across(left, labels, rank))  # what lies within a component never crosses again
+        each = crossing.select("members", F.xxhash64("members", F.lit(seed + t)).alias("h"), F.explode("comps").alias("comp"))
+        least = each.groupBy("comp").agg(F.min("h").alias("h"))
+        picks = each.join(least, ["comp", "h"]).groupBy("comp").agg(F.min("members").alias("members"))
+        picks = cut_lineage(picks.select(F.lit(0).alias("copy"), F.lit(t).alias("round"), "members").distinct())
+        if t:
+            release(left)
         if picks.isEmpty():
+            release(crossing)
             return (forest if forest is not None else picks), labels
         forest = picks if forest is None else forest.unionByName(picks)
-        before, labels = labels, cut_lineage(contract(labels, picks))
+        before, labels = labels, cut_lineage(contract(labels, picks, rank))
         release(before)
+        left = crossing
         t += 1
 
 
