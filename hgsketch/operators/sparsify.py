@@ -5,15 +5,19 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import hashing
 from ..plans.spec import Spec
-from .cells import sketch
-from .cuts import edge_lambda, edge_strength, light_edges_exact
+from . import local
+from .cells import expected_cells, sketch
+from .cuts import edge_lambda, edge_strength, light_edges_exact, light_pairs
 from .light import light_edges_local
 from .local import LocalSketch, as_rows
+from .spanning import cut_lineage, spanning_forest_rescan
 
 
 class IncompleteError(RuntimeError):
@@ -84,6 +88,58 @@ def sparsify_exact(edges: list[tuple], k: int, levels: int, rank: int = 2, seed:
     raise IncompleteError(f"the sample of level {levels} is not empty; take more levels or a larger k")
 
 
+def sparsify_pairs(members: np.ndarray, k: int, levels: int, seed: int = 1) -> np.ndarray:
+    """The same recursion on the edges of a plain graph, a row each: the level at which each is light, -1 for those that no level takes."""
+    last = hashing.edge_level_np(members, seed)
+    at, left = np.full(len(members), -1), np.arange(len(members))
+    for i in range(levels + 1):
+        left = left[last[left] >= i]
+        light = light_pairs(members[left, 0], members[left, 1], k)
+        at[left[light]] = i
+        left = left[~light]
+        if not len(left):
+            return at
+    raise IncompleteError(f"the sample of level {levels} is not empty; take more levels or a larger k")
+
+
+def sparsify_stored(edges: DataFrame, labels: DataFrame, k: int, levels: int, seed: int = 1) -> DataFrame:
+    """members, level, weight from the stored edges of a plain graph: the recursion of sparsify_exact, a connected component
+    for each worker. labels (vid, comp)."""
+
+    def run(pdf):
+        own = np.array(pdf["members"].tolist(), np.int64)
+        at = sparsify_pairs(own, k, levels, seed)
+        own, at = own[at >= 0], at[at >= 0]
+        return pd.DataFrame({"members": own.tolist(), "level": at, "weight": 2.0**at})
+
+    rows = edges.select("members", F.get("members", F.lit(0)).alias("vid")).join(labels, "vid").select("comp", "members")
+    return rows.groupBy("comp").applyInPandas(run, "members array<long>, level int, weight double")
+
+
+def sparsify_frame(edges: DataFrame, vertices: DataFrame, k: int, levels: int, rank: int = 2, seed: int = 1, limbs: int = 1, rounds: int = 0, labels: list | None = None) -> DataFrame:
+    """members, level, weight. The sketch of a plain graph that is beyond the driver's bound is told from the degrees, and
+    the same chain is then taken from the stored edges. labels: keeps the components for the next call."""
+    spec, labels = sparsifier_spec(vertices.count(), k, levels, rank, seed, limbs, rounds), labels if labels is not None else []
+    if rank == 2 and expected_cells(edges, spec, levels) > local.DRIVER_CELLS:
+        if not labels:
+            labels.append(spanning_forest_rescan(edges, vertices, rank=rank)[1].select("vid", "comp"))
+        return cut_lineage(sparsify_stored(edges, labels[0], k, levels, seed))
+    rows = [(list(e), i, w) for e, i, w in sparsify_local(LocalSketch.collect(sparsifier_sketch(edges, spec, k), vertices, spec), k)]
+    return edges.sparkSession.createDataFrame(rows, "members array<long>, level int, weight double")
+
+
+def sparsify_measured(edges: DataFrame, vertices: DataFrame, k: int, levels: int, rank: int, limbs: int, rounds: int, most: float, mean: float) -> tuple[DataFrame, dict[str, float]]:
+    """A sparsifier with its errors on the standard sides: k is doubled until they are within what is asked, or above all degrees."""
+    degree = edges.select(F.explode("members").alias("vid")).groupBy("vid").count().agg(F.max("count")).first()[0] or 0
+    labels: list = []
+    while True:
+        found = sparsify_frame(edges, vertices, k, levels, rank, 1, limbs, rounds, labels)
+        error = measured_errors(edges, vertices, found)
+        if (error["max"] <= most and error["mean"] <= mean) or k > degree:
+            return found, error
+        k *= 2
+
+
 def uniform_sparsifier(edges: DataFrame, p: float, seed: int = 1) -> DataFrame:
     """Baseline: every hyperedge with the same probability; needs p of about log n over the least cut."""
     return edges.filter(hashing.uniform(F.col("members"), seed, 1) < p).select("members", F.lit(1 / p).alias("weight"))
@@ -133,6 +189,28 @@ def audit_step(edges: list[tuple], k: int, sides: list[set], seed: int = 1, rank
     return max(cut_errors(edges, [(e, 1.0) for e in light] + [(e, 2.0) for e in kept], sides), default=0.0)
 
 
+def measured_errors(edges: DataFrame, vertices: DataFrame, found: DataFrame, halves: int = 100, seed: int = 1) -> dict[str, float]:
+    """The largest and the mean error of a sparsifier (members, weight) over the standard sides, without collecting edges."""
+    both = edges.select("members").join(found.select("members", "weight"), "members", "left").na.fill(0.0, ["weight"])
+    one = both.select(F.explode("members").alias("vid"), "weight").groupBy("vid").agg(F.abs(F.sum("weight") / F.count(F.lit(1)) - 1).alias("error"))
+    side = lambda vids: np.stack([hashing.chained(vids, hashing.code(seed, 50), np.full(len(vids), i)) >> np.uint64(63) for i in range(halves)], 1).astype(bool)
+
+    def sums(batches):
+        for batch in batches:
+            if batch.num_rows:
+                members, weight = batch.column("members"), batch.column("weight").to_numpy()
+                vids, at = np.unique(members.flatten().to_numpy(), return_inverse=True)
+                heads = np.concatenate([[0], np.cumsum(members.value_lengths().to_numpy())[:-1]])
+                inside = side(vids)[at]
+                crossing = np.logical_or.reduceat(inside, heads, 0) & ~np.logical_and.reduceat(inside, heads, 0)
+                yield pa.RecordBatch.from_pydict({"i": np.arange(halves, dtype=np.int32), "cut": crossing.sum(0).astype(float), "got": weight @ crossing})
+
+    half = both.mapInArrow(sums, "i int, cut double, got double").groupBy("i").agg(F.sum("cut").alias("cut"), F.sum("got").alias("got")).filter("cut > 0")
+    errors = one.select("error").unionByName(half.select(F.abs(F.col("got") / F.col("cut") - 1).alias("error")))
+    row = errors.agg(F.max("error").alias("max"), F.avg("error").alias("mean"), F.count(F.lit(1)).alias("cuts")).first()
+    return {"max": row["max"] or 0.0, "mean": row["mean"] or 0.0, "cuts": float(row["cuts"])}
+
+
 def standard_sides(vertices, halves: int = 100, seed: int = 1) -> list[set]:
     """All singletons, and hash halves."""
     vids = np.array(sorted(vertices), np.int64)
