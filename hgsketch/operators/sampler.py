@@ -8,11 +8,14 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import hashing
 from ..plans.spec import LIMB_BITS, PRIME, Spec
+from .local import LocalSketch
 
 GROUP = ["copy", "round", "rep", "comp"]
 
@@ -61,6 +64,25 @@ def sample_nonzero(cells: DataFrame, spec: Spec) -> DataFrame:
     return found.groupBy("copy", "round", "comp").agg(F.min(F.struct("members", "coef")).alias("e")).select("copy", "round", "comp", "e.members", "e.coef")
 
 
+#: Measurements that a worker decodes at once, at most, where they are spread evenly.
+WORKER_CELLS = 200_000
+
+
+def sample_by_workers(cells: DataFrame, spec: Spec, most: int) -> DataFrame:
+    """The same by the array decoder, for cells (at most so many) of one copy and round: each worker has whole components."""
+    share = F.pmod(F.xxhash64("comp"), F.lit(max(1, -(-most // WORKER_CELLS))).cast("long"))
+
+    def run(pdf):
+        comps, at = np.unique(pdf["comp"], return_inverse=True)
+        copy, round_ = int(pdf["copy"].iloc[0]), int(pdf["round"].iloc[0])
+        keys = [pdf[k].to_numpy(np.int64) for k in ("copy", "round", "rep")] + [at, pdf["lvl"].to_numpy(np.int64)]
+        own = LocalSketch(spec, comps, keys, pdf[spec.values].to_numpy(np.int64))
+        _, _, group, ids, coef = own.sample(round_, np.arange(len(comps))[None], np.array([copy]))
+        return pd.DataFrame({"copy": copy, "round": round_, "comp": comps[group], "members": [[v for v in e if v] for e in ids.tolist()], "coef": coef})
+
+    return cells.withColumn("share", share).groupBy("share").applyInPandas(run, "copy int, round int, comp long, members array<long>, coef long")
+
+
 def recover_sparse(cells: DataFrame, spec: Spec) -> DataFrame:
     """All hyperedges that stand alone in some cell of a component: a small support comes out whole."""
     return decode_cell(with_nested(cells, spec), spec).filter("members is not null").select("copy", "comp", "members").distinct()

@@ -8,18 +8,23 @@ from __future__ import annotations
 
 import gc
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.spec import Spec
 from ..sources.io import shared_folder
-from .cells import aggregate_by_label
+from .cells import aggregate_by_label, sketch_of_components
+from .cuts import component_pairs
 from .local import DecodeError
-from .sampler import sample_nonzero
+from .sampler import sample_by_workers, sample_nonzero
 
 
 #: Chosen hyperedges of one round that the driver joins itself; more are joined by the distributed loop.
 DRIVER_PICKS = 100_000
+#: The same for plain edges, which go to the driver as arrays.
+DRIVER_PAIRS = 4_000_000
 
 
 def cut_lineage(df: DataFrame) -> DataFrame:
@@ -63,6 +68,16 @@ def across(edges: DataFrame, labels: DataFrame, rank: int = 0) -> DataFrame:
 def contract(labels: DataFrame, picks: DataFrame, rank: int = 0) -> DataFrame:
     """Joins the components of the members of each pick: labels (copy, vid, comp), picks (copy, members)."""
     stars = across(picks, labels, rank)
+    if rank == 2:
+        pairs = stars.select("copy", F.get("comps", F.lit(0)).alias("a"), F.get("comps", F.lit(1)).alias("b")).limit(DRIVER_PAIRS + 1).toArrow()
+        if pairs.num_rows <= DRIVER_PAIRS:
+            copy, a, b = (pairs.column(x).to_numpy().astype(np.int64) for x in ("copy", "a", "b"))
+            comps, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+            nodes, ends = np.unique(np.tile(copy, 2) * len(comps) + at, return_inverse=True)
+            root = nodes[component_pairs(*np.split(ends, 2), len(nodes))]
+            rows = {"copy": pa.array(nodes // max(1, len(comps)), pa.int32()), "comp": comps[nodes % max(1, len(comps))], "label": comps[root % max(1, len(comps))]}
+            joined = labels.join(labels.sparkSession.createDataFrame(pa.table(rows)), ["copy", "comp"], "left")
+            return joined.select("copy", "vid", F.coalesce("label", "comp").alias("comp"))
     few = stars.select("copy", "comps").limit(DRIVER_PICKS + 1).collect()
     if len(few) <= DRIVER_PICKS:  # within a checked bound the components are joined on the driver
         parent: dict = {}
@@ -125,6 +140,29 @@ def spanning_forest(cells: DataFrame, vertices: DataFrame, spec: Spec, only: int
     return forest, labels
 
 
+def spanning_forest_by_rounds(edges: DataFrame, vertices: DataFrame, spec: Spec, copy: int = 0) -> tuple[DataFrame, DataFrame]:
+    """spanning_forest of one copy of the sketch of a set of plain edges at rest, whose cells are never there at once.
+
+    A round's measurements are made when it comes, summed by component at once, decoded and dropped.
+    Forest (copy, round, members) and labels (copy, vid, comp). Raises DecodeError if a component is not empty after the last round.
+    """
+    labels = cut_lineage(vertices.select(F.lit(copy).alias("copy"), "vid", F.col("vid").alias("comp")))
+    left, forest = edges.select(F.lit(copy).alias("copy"), "members"), None
+    for t in range(spec.rounds + 1):
+        crossing = cut_lineage(across(left, labels, 2))  # what lies within a component adds nothing to its sums
+        n = crossing.count()
+        if not n:
+            return (forest if forest is not None else crossing.select("copy", F.lit(0).alias("round"), "members")), labels
+        if t == spec.rounds:
+            raise DecodeError(f"components are not empty after {spec.rounds} rounds")
+        found = sample_by_workers(sketch_of_components(crossing, spec, t), spec, 2 * n * spec.reps)
+        picks = cut_lineage(found.select("copy", "round", "members").distinct())
+        forest = picks if forest is None else forest.unionByName(picks)
+        before, labels = labels, cut_lineage(contract(labels, picks, 2))
+        release(before, *([left] if t else []))
+        left = crossing
+
+
 def spanning_forest_rescan(edges: DataFrame, vertices: DataFrame, seed: int = 1, rank: int = 0) -> tuple[DataFrame, DataFrame]:
     """Forest and labels by repeated scans of edges at rest: each round every component takes its least crossing edge.
 
